@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontamination, mixing, quality
+from . import decontamination, mixing, near_dedup, quality
 from .common import table
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -18,6 +18,10 @@ def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontamination.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op5_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.report(table(spark, sf_dir, "documents"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -28,6 +32,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_decontamination": op1_decontamination,
+    "op5_near_dedup": op5_near_dedup,
     "op8_quality_rules": op8_quality_rules,
     "op10_mixing": op10_mixing,
 }
@@ -46,4 +51,15 @@ items as (select doc_id, count(*) as n_items, string_agg(x, ',' order by x) as x
 select d.doc_id::bigint as doc_id, len(w)::bigint as n_words, coalesce(n_hit, 0)::bigint as n_hit, coalesce(n_items, 0)::bigint as n_items,
   sha256(coalesce(xs, '')) as items_sha256, coalesce(n_hit, 0) > 0 and 20 * coalesce(n_hit, 0) >= len(w) as contaminated
 from d left join words using (doc_id) left join items using (doc_id)""",
+    "op5_near_dedup": rf"""
+with recursive d as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '{SOLID_WORDS}') as w from documents),
+s as (select distinct doc_id, hash(array_to_string(w[i : i + 3], ' ')) as g from (select doc_id, w, unnest(range(1, greatest(len(w) - 3, 1) + 1)) as i from d where len(w) > 0)),
+n as (select doc_id, count(*) as n from s group by doc_id),
+common as (select a.doc_id as x, b.doc_id as y, count(*) as k from s a join s b on a.g = b.g and a.doc_id < b.doc_id group by all),
+links as (select x, y from common join n nx on nx.doc_id = x join n ny on ny.doc_id = y where 100 * k >= 80 * (nx.n + ny.n - k)),
+both_ways as (select x, y from links union all select y, x from links),
+reach as (select doc_id as x, doc_id as r from d union select b.y, reach.r from reach join both_ways b on b.x = reach.x where reach.r < b.y),
+c as (select x as doc_id, min(r) as component_id from reach group by x)
+select d.doc_id::bigint as doc_id, coalesce(n.n, 0)::bigint as n_shingles, component_id::bigint as component_id, d.doc_id = component_id as kept
+from d left join n using (doc_id) join c using (doc_id)""",
 }
