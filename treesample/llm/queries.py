@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontamination, mixing, near_dedup, quality
+from . import decontamination, licenses, mixing, near_dedup, quality, warc
 from .common import table
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -18,10 +18,18 @@ def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontamination.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.report(table(spark, sf_dir, "documents"))
+
+
 def op5_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.report(table(spark, sf_dir, "documents"))
 
 
+def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.report(table(spark, sf_dir, "pages"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -32,7 +40,9 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_decontamination": op1_decontamination,
+    "op2_license_scan": op2_license_scan,
     "op5_near_dedup": op5_near_dedup,
+    "op6_warc": op6_warc,
     "op8_quality_rules": op8_quality_rules,
     "op10_mixing": op10_mixing,
 }
@@ -62,4 +72,11 @@ reach as (select doc_id as x, doc_id as r from d union select b.y, reach.r from
 c as (select x as doc_id, min(r) as component_id from reach group by x)
 select d.doc_id::bigint as doc_id, coalesce(n.n, 0)::bigint as n_shingles, component_id::bigint as component_id, d.doc_id = component_id as kept
 from d left join n using (doc_id) join c using (doc_id)""",
+    "op6_warc": """
+with p as (select page_id, coalesce(html, '') as h from pages),
+k as (select h, max(page_id) as first_id from p where strlen(h) >= 1000 group by h)
+select page_id::bigint as page_id, strlen(p.h)::bigint as payload_bytes, sha1(p.h) as payload_digest,
+  case when first_id is not null and first_id <> page_id then 'revisit' else 'response' end as record_type,
+  case when first_id is not null and first_id <> page_id then first_id end::bigint as refers_to
+from p left join k on k.h = p.h""",
 }
