@@ -2,8 +2,8 @@
 
 A gear hash rolls over the bytes of a text (each step doubles the hash and adds a random value of the byte); a
 chunk ends where its low bits vanish, so ends depend on the last few bytes only and insertions shift chunks
-without changing them. Ends that follow another one too closely are dropped, and chunks that get too long are
-cut at a fixed stride. Chunks are compared by digest; a chunk that occurs in several documents is repeated, and
+without changing them. Ends that follow another one too closely are dropped, and stretches
+without ends are cut at the smallest hashes of their surroundings. Chunks are compared by digest; a chunk that occurs in several documents is repeated, and
 runs of adjacent repeated chunks of at least ``least_words`` words are reported as repeated spans. A shared
 passage loses less than one chunk and the hash's window at each end, so ``least_words`` lies below the length
 of passages that must be found.
@@ -27,6 +27,8 @@ from . import text as tx
 
 #: Bytes that decide on an end (2^DOUBLINGS), bits that must vanish, least and greatest length.
 DOUBLINGS, BITS, LEAST, GREATEST = 3, 4, 12, 128
+#: Words of a run that is reported; shared passages of 50 words leave at least about as many in whole chunks.
+LEAST_WORDS = 28
 
 
 def gear(data: np.ndarray) -> np.ndarray:
@@ -45,7 +47,8 @@ def gear(data: np.ndarray) -> np.ndarray:
 
 def chunk_ends(data: np.ndarray, off: np.ndarray) -> np.ndarray:
     """Ends (exclusive, ascending) of the chunks of a block of texts; no chunk crosses texts."""
-    cut = np.flatnonzero((gear(data) >> np.uint32(16)) & np.uint32((1 << BITS) - 1) == 0) + 1
+    h = gear(data)
+    cut = np.flatnonzero((h >> np.uint32(16)) & np.uint32((1 << BITS) - 1) == 0) + 1
     edge = off[1:][np.diff(off) > 0]
     # an end needs LEAST bytes without another candidate before it, and the start of its text
     begin = off[np.searchsorted(off, cut - 1, "right") - 1]
@@ -53,11 +56,25 @@ def chunk_ends(data: np.ndarray, off: np.ndarray) -> np.ndarray:
     cut = cut[cut - np.maximum(begin, before) >= LEAST]
     ends = np.union1d(cut, edge)
     starts = np.concatenate([[0], ends[:-1]]) if len(ends) else ends
-    extra = (ends - starts - 1) // GREATEST
-    if extra.any():
-        at = np.repeat(starts, extra)
-        k = np.arange(len(at)) - np.repeat(np.cumsum(extra) - extra, extra) + 1
-        ends = np.union1d(ends, at + k * GREATEST)
+    if (ends - starts > GREATEST).any():
+        # in stretches without ends, the smallest hashes of their surroundings serve; they move with the text too
+        half = GREATEST // 4
+        padded = np.concatenate([np.full(half, 0xFFFFFFFF, np.uint32), h, np.full(half, 0xFFFFFFFF, np.uint32)])
+        low = padded
+        size = 1
+        while size < 2 * half:
+            low = np.minimum(low[:-size], low[size:])
+            size *= 2
+        more = np.flatnonzero(h == low[: len(h)]) + 1
+        at = np.searchsorted(ends, more)
+        inside = (at < len(ends)) & (ends[np.minimum(at, len(ends) - 1)] - starts[np.minimum(at, len(ends) - 1)] > GREATEST)
+        more = more[inside]
+        kept, last = [], -LEAST
+        for e in more.tolist():  # periodic text has ties at each period
+            if e - last >= LEAST:
+                kept.append(e)
+                last = e
+        ends = np.union1d(ends, np.array(kept, np.int64))
     return ends
 
 
@@ -84,7 +101,7 @@ def chunks(docs: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, "doc_id long, k int, start int, stop int, n_words int, digest long")
 
 
-def repeated_spans(docs: DataFrame, least_words: int = 36) -> DataFrame:
+def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
     """(doc_id, start, stop, n_words, n_chunks, first_doc, is_first): runs of chunks that other documents share,
     in bytes; first_doc: the smallest id that holds a chunk of the run; is_first: this document is it for all."""
     every = chunks(docs)
@@ -98,7 +115,7 @@ def repeated_spans(docs: DataFrame, least_words: int = 36) -> DataFrame:
     return spans.where(F.col("n_words") >= least_words).drop("run")
 
 
-def drop_repeats(docs: DataFrame, least_words: int = 36) -> DataFrame:
+def drop_repeats(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
     """``docs`` with repeated spans cut out of their texts, except in the first document that holds them."""
     spans = repeated_spans(docs, least_words).where("not is_first").groupBy(F.col("doc_id").alias("_cut_doc")).agg(F.sort_array(F.collect_list(F.struct("start", "stop"))).alias("_cuts"))
     joined = docs.join(spans, docs["doc_id"].cast("long") == spans["_cut_doc"], "left")
