@@ -256,7 +256,8 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
                 raw = pa.Array.from_buffers(pa.large_binary(), hi - lo, [None, pa.py_buffer((ptr * 8).astype(np.int64)), pa.py_buffer(s.tobytes())]).cast(pa.binary())
                 yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(lo, hi - lo) for i in range(3)), raw], names=["component", "c", "size", "set"])
 
-    texts = docs.join(sized.withColumnRenamed("node", "c"), F.col("doc_id") == F.col("c")).select("component", "c", "size", "text")
+    # always by sort and merge, so that small and large inputs take the same way
+    texts = docs.join(sized.withColumnRenamed("node", "c").hint("merge"), F.col("doc_id") == F.col("c")).select("component", "c", "size", "text")
     full = texts.mapInArrow(sets, "component long, c long, size long, set binary").where("length(set) > 0")
     cols = ("component", "part", "own", "c", "set")
     links = _tasks(split_groups(full, "component", "c", "size").select(*cols), "component", _equal_enough(percent))
@@ -275,7 +276,7 @@ def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:
     id, the first by text stays."""
     found = components(docs, **options)
     out = common.stored(found.where(~is_kept(F.col("doc_id"), F.col("component_id"))).select(F.col("doc_id").alias("_gone")).distinct(), "gone")
-    kept = docs.join(out, docs["doc_id"].cast("long") == out["_gone"], "left_anti")
+    kept = docs.join(out.hint("merge"), docs["doc_id"].cast("long") == out["_gone"], "left_anti")
     again = docs.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_again"))
     again = common.stored(again, "again")
     if again.isEmpty():
