@@ -46,7 +46,7 @@ def nodes_of(df: DataFrame) -> DataFrame:
     have = set(df.columns)
     defaults = {
         "doc_id": F.lit(0).cast("long"), "kind": F.lit("element"), "ord": F.lit(None).cast("int"), "value": F.lit(None).cast("string"), "num": F.lit(None).cast("double"),
-        "start": F.lit(None).cast("long"), "stop": F.lit(None).cast("long"), "parent_id": F.try_element_at("anc", F.lit(-2)), "level": F.size("anc") - 1,
+        "start": F.lit(None).cast("long"), "stop": F.lit(None).cast("long"), "parent_id": F.get("anc", F.size("anc") - 2), "level": F.size("anc") - 1,
         "label_path": F.concat(F.lit("/"), F.array_join("anc_tags", "/")), "rec_level": rec_level(F.col("anc_tags")),
     }
     return df.select(*((F.col(c) if c in have else defaults[c]).cast(NODE[c].dataType).alias(c) for c in COLUMNS))
@@ -96,7 +96,7 @@ def label_regions(nodes: DataFrame) -> DataFrame:
     has no key."""
     from pyspark.sql import Window
 
-    key = F.try_element_at("anc", F.lit(2))
+    key = F.get("anc", F.lit(1))
     order = Window.partitionBy("region_key").orderBy("anc")
     size = nodes.select(F.explode("anc").alias("node_id")).groupBy("node_id").agg(F.count("*").alias("size"))
     base = nodes.drop("start", "stop").withColumn("region_key", key).withColumn("start", F.row_number().over(order).cast("long"))

@@ -180,6 +180,6 @@ def match_by_paths(nodes: DataFrame, pattern: TwigPattern) -> DataFrame:
             if len(pattern.children(back.parent)) > 1:
                 break
         hits = stream(nodes, leaf).where(F.col("label_path").rlike(path_regex(steps)))
-        hits = hits.select(F.element_at("anc", -1 - depth).alias("_meet"), F.col("node_id").alias(f"q{leaf.qid}"))
+        hits = hits.select(F.get("anc", F.size("anc") - 1 - depth).alias("_meet"), F.col("node_id").alias(f"q{leaf.qid}"))
         out = hits if out is None else out.join(hits, "_meet")
     return out.withColumnRenamed("_meet", "meet")

@@ -94,7 +94,7 @@ def subtree_sample(nodes: DataFrame, f, seed: int = 42, plan: Plan | None = None
     spark = nodes.sparkSession
     plan = plan or plan_for(nodes, f, **variants)
     marked = nodes.join(small(plan_table(spark, plan), len(plan.decisions)), "label_path")
-    root = F.when(F.col("decision") != KEPT, F.element_at("anc", F.col("root_level") + 1))
+    root = F.get("anc", F.col("root_level"))
     marked = marked.withColumn("group_root", root)
     roots = marked.where(F.col("decision") == ROOT).select("gid", "node_id")
     drawn = srswor(roots, [(g.gid, g.n, g.m) for g in plan.groups], seed, prefilter).select(F.col("node_id").alias("group_root"))
@@ -108,7 +108,7 @@ def bernoulli_sample(nodes: DataFrame, f: float, seed: int = 42, **variants) ->
     """For comparison: each root is drawn by itself, so sample sizes vary; m is the size that came out."""
     spark = nodes.sparkSession
     plan = plan_for(nodes, f, **variants)
-    marked = nodes.join(small(plan_table(spark, plan), len(plan.decisions)), "label_path").withColumn("group_root", F.when(F.col("decision") != KEPT, F.element_at("anc", F.col("root_level") + 1)))
+    marked = nodes.join(small(plan_table(spark, plan), len(plan.decisions)), "label_path").withColumn("group_root", F.get("anc", F.col("root_level")))
     u = F.conv(F.substring(draw_key(seed, F.col("group_root")), 1, 15), 16, 10).cast("long") / F.lit(float(1 << 60))
     out = marked.where((F.col("decision") == KEPT) | (u < float(f)))
     got = {r["gid"]: r["count"] for r in out.where(F.col("decision") == ROOT).groupBy("gid").count().collect()}
@@ -184,7 +184,7 @@ def budget_report(sample: SampleTree, budget_nodes: float | None = None) -> Data
 def group_size_stats(nodes: DataFrame, plan: Plan) -> DataFrame:
     """Mean, spread and extremes of subtree sizes in each group: subtrees of a group should be alike."""
     marked = nodes.join(small(plan_table(nodes.sparkSession, plan), len(plan.decisions)).where(F.col("decision") != KEPT), "label_path")
-    size = marked.groupBy("gid", F.element_at("anc", F.col("root_level") + 1).alias("root")).agg(F.count("*").alias("size"))
+    size = marked.groupBy("gid", F.get("anc", F.col("root_level")).alias("root")).agg(F.count("*").alias("size"))
     stats = size.groupBy("gid").agg(F.count("*").alias("n"), F.avg("size").alias("mean"), F.stddev_samp("size").alias("sd"), F.min("size").alias("least"), F.max("size").alias("most"))
     return stats.join(groups_table(nodes.sparkSession, plan).select("gid", "key", "level"), "gid").withColumn("cv", F.try_divide("sd", "mean"))
 

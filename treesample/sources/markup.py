@@ -122,7 +122,7 @@ def tree_from_json(df: DataFrame, doc_id: str, column: str, root: str = "store",
 
 def tree_to_xml(nodes: DataFrame, level: int = 1) -> DataFrame:
     """(node_id, xml) for each subtree whose root stands at ``level``. Subtrees are serialised one by one."""
-    top = F.element_at("anc", level + 1)
+    top = F.get("anc", F.lit(level))
     rows = nodes.where(F.col("level") >= level).select(top.alias("top"), "node_id", "tag", "kind", "level", "ord", "value", "anc")
 
     def run(group: pa.Table) -> pa.Table:
