@@ -28,13 +28,15 @@ import pyarrow as pa
 from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import common
 from . import text as tx
 
 TOKENIZER = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 END = 50256
-_cache: dict = {}
+#: Pieces whose ids a worker remembers; beyond it, it starts anew.
+REMEMBERED = 1 << 20
 
 
 def feistel(x: np.ndarray, n: int, key: int, inverse: bool = False, rounds: int = 4) -> np.ndarray:
@@ -58,17 +60,49 @@ def feistel(x: np.ndarray, n: int, key: int, inverse: bool = False, rounds: int
     return out.astype(np.int64)
 
 
+def _kept() -> dict:
+    """What a worker process keeps from task to task. Functions are pickled by value, so their own module's
+    globals are new in each task; an imported module's are not."""
+    import tiktoken
+
+    return tiktoken.__dict__.setdefault("_kept_by_training_order", {})
+
+
 def _encoder(path: str):
     """The tokenizer of a rank file; split by the rule its vocabulary was made with."""
-    if path not in _cache:
+    kept = _kept()
+    if path not in kept:
         import tiktoken
 
         with open(path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         # Fixed value: the public splitting pattern of this vocabulary.
         pattern = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-        _cache[path] = tiktoken.Encoding("bpe", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
-    return _cache[path]
+        kept[path] = tiktoken.Encoding("bpe", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+    return kept[path]
+
+
+class _Pieces:
+    """Ids of pieces of text by the pieces' hashes."""
+
+    def __init__(self):
+        self.keys, self.ptr, self.ids = np.zeros(0, np.uint64), np.zeros(1, np.int64), np.zeros(0, np.uint16)
+
+    def add(self, keys: np.ndarray, ids: list[list[int]]) -> None:
+        """keys: ascending, none of them known."""
+        size = np.array([len(x) for x in ids], np.int64)
+        fresh = np.array([i for x in ids for i in x], np.uint16)
+        every, n = np.concatenate([self.keys, keys]), np.concatenate([np.diff(self.ptr), size])
+        flat, start = np.concatenate([self.ids, fresh]), np.concatenate([self.ptr[:-1], len(self.ids) + np.cumsum(size) - size])
+        order = np.argsort(every, kind="stable")
+        self.keys, n = every[order], n[order]
+        self.ptr = np.concatenate([[0], np.cumsum(n)])
+        self.ids = flat[np.arange(self.ptr[-1]) - np.repeat(self.ptr[:-1], n) + np.repeat(start[order], n)]
+
+    def unknown(self, keys: np.ndarray) -> np.ndarray:
+        if not len(self.keys):
+            return np.ones(len(keys), bool)
+        return self.keys[np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)] != keys
 
 
 def encode(data: np.ndarray, off: np.ndarray, path: str) -> tuple[np.ndarray, np.ndarray]:
@@ -86,15 +120,20 @@ def encode(data: np.ndarray, off: np.ndarray, path: str) -> tuple[np.ndarray, np
     at = np.flatnonzero(lone)
     cuts = np.union1d(np.concatenate([off[:-1][np.diff(off) > 0], at]), at[data[at] != 32] + 1)
     ends = np.concatenate([cuts[1:], [n]])
-    _, first, which = np.unique(tx.hash_spans(data, cuts, ends, lower=False), return_index=True, return_inverse=True)
+    keys, first, which = np.unique(tx.hash_spans(data, cuts, ends, lower=False), return_index=True, return_inverse=True)
     raw = data.tobytes()
-    ids = [enc.encode_ordinary(raw[a:b].decode("utf-8", "replace")) for a, b in zip(cuts[first].tolist(), ends[first].tolist())]
-    size = np.array([len(x) for x in ids])
-    flat = np.array([i for x in ids for i in x], np.uint16)
-    base = np.cumsum(size) - size
+    pieces = _kept().setdefault(("pieces", path), _Pieces())
+    if len(keys) + len(pieces.keys) > REMEMBERED:
+        pieces.__init__()
+    new = pieces.unknown(keys)
+    if new.any():
+        f = first[new]
+        pieces.add(keys[new], [enc.encode_ordinary(raw[a:b].decode("utf-8", "replace")) for a, b in zip(cuts[f].tolist(), ends[f].tolist())])
+    at = np.searchsorted(pieces.keys, keys)
+    size, base = np.diff(pieces.ptr)[at], pieces.ptr[at]
     m = size[which]
     total = np.cumsum(m)
-    out = flat[np.arange(total[-1]) - np.repeat(total - m, m) + np.repeat(base[which], m)]
+    out = pieces.ids[np.arange(total[-1]) - np.repeat(total - m, m) + np.repeat(base[which], m)]
     return out, np.concatenate([[0], total])[np.searchsorted(cuts, off)]
 
 
@@ -174,18 +213,23 @@ def materialise(docs: DataFrame, path: str, length: int = 512, per_shard: int =
     return total
 
 
-def read_shards(spark: SparkSession, path: str, length: int = 512, shards: str = "*") -> DataFrame:
-    """(slot, doc_id, seq_no, n_tokens, ids) of all shards, or of those whose numbers match a glob."""
+def read_shards(spark: SparkSession, path: str, length: int = 512, shards: str = "*", checksum: bool = False) -> DataFrame:
+    """(slot, doc_id, seq_no, n_tokens, ids) of all shards, or of those whose numbers match a glob; with
+    ``checksum`` ids_crc32 instead of the ids."""
 
     def parse(records):
-        kind = np.dtype([("slot", "<i8"), ("doc", "<i8"), ("seq", "<i4"), ("used", "<i4")])
+        import struct
+        from zlib import crc32
+
+        head = struct.Struct("<qqii")
         for r in records:
-            h = np.frombuffer(r, kind, 1)[0]
-            used = int(h["used"])
-            yield int(h["slot"]), int(h["doc"]), int(h["seq"]), used, bytes(r[24 : 24 + 2 * used])
+            slot, doc, seq, used = head.unpack_from(r)
+            ids = bytes(r[24 : 24 + 2 * used])
+            yield slot, doc, seq, used, crc32(ids) if checksum else ids
 
     raw = spark.sparkContext.binaryRecords(f"{path}/shard={shards}", record_bytes(length)).mapPartitions(parse)
-    return spark.createDataFrame(raw, "slot long, doc_id long, seq_no int, n_tokens int, ids binary")
+    schema = T.StructType.fromDDL(f"slot long, doc_id long, seq_no int, n_tokens int, {'ids_crc32 long' if checksum else 'ids binary'}")
+    return spark.createDataFrame(raw, schema, verifySchema=False)
 
 
 def decode(ids: bytes, tokenizer: str = TOKENIZER) -> bytes:
@@ -199,6 +243,6 @@ def report(docs: DataFrame, length: int = 512, per_shard: int = 4096) -> DataFra
     path = common.scratch(spark, "shards")
     if not materialise(docs, path, length, per_shard):
         return spark.createDataFrame([], "doc_id long, seq_no int, slot long, shard long, byte_offset long, n_tokens int, ids_crc32 long")
-    got = read_shards(spark, path, length)
+    got = read_shards(spark, path, length, checksum=True)
     place = F.pmod(F.col("slot"), F.lit(per_shard)) * record_bytes(length)
-    return got.select(F.when(F.col("doc_id") >= 0, F.col("doc_id")).alias("doc_id"), "seq_no", "slot", F.floor(F.col("slot") / per_shard).alias("shard"), place.alias("byte_offset"), "n_tokens", F.crc32("ids").alias("ids_crc32"))
+    return got.select(F.when(F.col("doc_id") >= 0, F.col("doc_id")).alias("doc_id"), "seq_no", "slot", F.floor(F.col("slot") / per_shard).alias("shard"), place.alias("byte_offset"), "n_tokens", "ids_crc32")
