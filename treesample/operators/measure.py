@@ -17,7 +17,7 @@ from . import cluster, kernel
 from .local import LocalTree, scale
 from .match import count_regular
 from .sample import NODE_BYTES, fraction_from_budget, plan_for, plan_table, small, subtree_sample
-from .workload import Query, gen_workload
+from .workload import Query, Source, gen_workload
 
 METHODS = ("subtree sampling", "cluster synopsis", "kernel synopsis")
 RESULT = "dataset string, grp string, set_no int, qid int, kind string, pattern string, method string, budget_kb double, true_size double, estimate double, supported boolean"
@@ -69,7 +69,8 @@ def timed(build: Callable) -> tuple[object, float]:
 def compare(nodes: DataFrame, dataset: str, sets: tuple = (("simple", 1), ("simple", 2), ("complex", 1), ("complex", 2)), budgets_kb: tuple[float, ...] = (25, 50, 100), k: int = 20, seed: int = 42, methods: tuple[str, ...] = METHODS) -> DataFrame:
     """Runs the workloads of a dataset on all methods and budgets; one row for each query, method and budget."""
     spark = nodes.sparkSession
-    queries: list[Query] = [q for group, set_no in sets for q in gen_workload(nodes, group, set_no, k, seed)]
+    source = Source(nodes, seed)
+    queries: list[Query] = [q for group, set_no in sets for q in gen_workload(source, group, set_no, k, seed)]
     size = nodes.count() * NODE_BYTES
     rows: list[tuple] = []
 

@@ -42,13 +42,28 @@ def branch_table(nodes: DataFrame, axis: str) -> list[tuple]:
     return [tuple(r) for r in rows.orderBy("label_path", "t1", "t2").collect()]
 
 
-def gen_workload(nodes: DataFrame, group: str, set_no: int, k: int = 20, seed: int = 42) -> list[Query]:
+class Source:
+    """What the workloads of one tree share: its path summary, drawn nodes, and branch tables by axis."""
+
+    def __init__(self, nodes: DataFrame, seed: int = 42, draws: int = 400):
+        self.nodes, self.seed = nodes, seed
+        self.summary = [(r["label_path"], r["n"]) for r in path_summary(nodes).groupBy("label_path").agg(F.sum("n").alias("n")).orderBy("label_path").collect()]
+        self.drawn = [r["anc_tags"] for r in nodes.orderBy(draw_key(seed, F.col("node_id")), "node_id").limit(draws).select("anc_tags").collect()]
+        self._tables: dict[str, list[tuple]] = {}
+
+    def table(self, axis: str) -> list[tuple]:
+        if axis not in self._tables:
+            self._tables[axis] = branch_table(self.nodes, axis)
+        return self._tables[axis]
+
+
+def gen_workload(source: Source | DataFrame, group: str, set_no: int, k: int = 20, seed: int = 42) -> list[Query]:
     """Up to k different positive queries, the same for equal trees and seeds."""
-    summary = [(r["label_path"], r["n"]) for r in path_summary(nodes).groupBy("label_path").agg(F.sum("n").alias("n")).orderBy("label_path").collect()]
-    drawn = [r["anc_tags"] for r in nodes.orderBy(draw_key(seed, F.col("node_id")), "node_id").limit(10 * k).select("anc_tags").collect()]
-    rng = random.Random(seed * 10 + set_no)
+    source = source if isinstance(source, Source) else Source(source, seed)
+    summary, drawn = source.summary, source.drawn
     axis = DESCENDANT if set_no == 2 else "/"
-    table = branch_table(nodes, axis)
+    table = source.table(axis)
+    rng = random.Random(seed * 10 + set_no)
     found: dict[str, Query] = {}
 
     def trunk(tags: list[str], least: int, most: int) -> list[tuple[str, str]] | None:
@@ -73,7 +88,6 @@ def gen_workload(nodes: DataFrame, group: str, set_no: int, k: int = 20, seed: i
     by_path: dict[str, list[tuple]] = {}
     for r in table:
         by_path.setdefault(r[0], []).append(r)
-    hosts = sorted(by_path)
     for i, tags in enumerate(drawn):
         if len(found) >= k:
             break
@@ -86,9 +100,11 @@ def gen_workload(nodes: DataFrame, group: str, set_no: int, k: int = 20, seed: i
             hit = re.compile(path_regex(list(parse_twig(text, LINEAR).nodes)))
             put(text, LINEAR, sum(n for p, n in summary if hit.match(p)))
             continue
-        if not hosts:
+        # the deepest node above a drawn one, below the root, that has two tags of children
+        hosts = ["/" + "/".join(tags[:j]) for j in range(len(tags), 1, -1)]
+        path = next((h for h in hosts if h in by_path), None)
+        if path is None:
             continue
-        path = hosts[rng.randrange(len(hosts))]
         _, t1, t2, *_ = rng.choice(by_path[path])
         steps = trunk(path[1:].split("/"), 1, 3)
         text = "".join(a + t for a, t in steps)

@@ -521,7 +521,7 @@ def _experiment(name: str, on: str) -> None:
     @query(f"experiment_{name}")
     def experiment(spark: SparkSession, d: str) -> DataFrame:
         t = tree(spark, d, on).cache()
-        results = measure.compare(t, on)
+        results = measure.compare(t, on, k=15)
         return measure.relative_error(results, "dataset", "grp", "set_no", "method", "budget_kb")
 
 
