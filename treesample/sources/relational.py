@@ -55,8 +55,12 @@ def _lines(lineitem: DataFrame) -> DataFrame:
     return lineitem.withColumn("rn", F.row_number().over(order))
 
 
-_line_id = node_key("line", F.col("l_orderkey") * 1000 + F.col("rn"))
-_line_tag = F.concat(F.lit("line_"), F.col("l_returnflag"))
+def _line_id() -> Column:
+    return node_key("line", F.col("l_orderkey") * 1000 + F.col("rn"))
+
+
+def _line_tag() -> Column:
+    return F.concat(F.lit("line_"), F.col("l_returnflag"))
 
 
 def tree_wide(spark: SparkSession, sf_dir: str, with_leaves: bool = False) -> DataFrame:
@@ -64,7 +68,7 @@ def tree_wide(spark: SparkSession, sf_dir: str, with_leaves: bool = False) -> Da
     t = lambda n: read(spark, sf_dir, n)
     num = lambda c: F.col(c).cast("double").alias("num")
     orders = below_root(t("orders"), "shop", node_key("order", F.col("o_orderkey")), F.lit("order"), num("o_totalprice"), F.col("o_orderstatus").alias("status"), F.col("o_orderpriority").alias("priority"))
-    lines = children(orders, _lines(t("lineitem")), _line_id, _line_tag, node_key("order", F.col("l_orderkey")), num("l_quantity"))
+    lines = children(orders, _lines(t("lineitem")), _line_id(), _line_tag(), node_key("order", F.col("l_orderkey")), num("l_quantity"))
     levels = [
         root(spark, "shop"), orders, lines,
         below_root(t("part"), "shop", node_key("part", F.col("p_partkey")), F.lit("part"), num("p_retailprice")),
@@ -85,7 +89,7 @@ def tree_market(spark: SparkSession, sf_dir: str) -> DataFrame:
     customers = children(nations, t("customer"), node_key("customer", F.col("c_custkey")), F.lit("customer"), node_key("nation", F.col("c_nationkey")), num("c_acctbal"))
     suppliers = children(nations, t("supplier"), node_key("supplier", F.col("s_suppkey")), F.lit("supplier"), node_key("nation", F.col("s_nationkey")), num("s_acctbal"))
     orders = children(customers, t("orders"), node_key("order", F.col("o_orderkey")), F.lit("order"), node_key("customer", F.col("o_custkey")), num("o_totalprice"))
-    lines = children(orders, _lines(t("lineitem")), _line_id, _line_tag, node_key("order", F.col("l_orderkey")), num("l_quantity"))
+    lines = children(orders, _lines(t("lineitem")), _line_id(), _line_tag(), node_key("order", F.col("l_orderkey")), num("l_quantity"))
     return unite(root(spark, "world"), regions, nations, customers, suppliers, orders, lines)
 
 
