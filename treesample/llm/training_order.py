@@ -118,7 +118,11 @@ def encode(data: np.ndarray, off: np.ndarray, path: str) -> tuple[np.ndarray, np
     edge[off] = True
     lone &= ~(edge[:-1] | edge[1:])
     at = np.flatnonzero(lone)
-    cuts = np.union1d(np.concatenate([off[:-1][np.diff(off) > 0], at]), at[data[at] != 32] + 1)
+    mark = np.zeros(n + 1, bool)
+    mark[off[:-1][np.diff(off) > 0]] = True
+    mark[at] = True
+    mark[at[data[at] != 32] + 1] = True
+    cuts = np.flatnonzero(mark[:n])
     ends = np.concatenate([cuts[1:], [n]])
     keys, first, which = np.unique(tx.hash_spans(data, cuts, ends, lower=False), return_index=True, return_inverse=True)
     raw = data.tobytes()
@@ -161,7 +165,7 @@ def materialise(docs: DataFrame, path: str, length: int = 512, per_shard: int =
         for batch in batches:
             paths, starts = batch.column(1), batch.column(2)
             n = []
-            for _, _, data, off in tx.blocks(batch.column(0)):
+            for _, _, data, off in tx.blocks(batch.column(0), 2 * tx.BLOCK_BYTES):
                 _, ptr = encode(data, off, tokenizer)
                 n.append(-(-(np.diff(ptr) + 1) // length))
             yield pa.RecordBatch.from_arrays([paths, starts, pa.array(np.concatenate(n) if n else np.zeros(0), pa.int64())], names=["path", "block", "n"])
@@ -180,7 +184,7 @@ def materialise(docs: DataFrame, path: str, length: int = 512, per_shard: int =
     def records(batches):
         seen: dict[tuple, int] = {}
         for batch in batches:
-            for lo, hi, data, off in tx.blocks(batch.column(1)):
+            for lo, hi, data, off in tx.blocks(batch.column(1), 2 * tx.BLOCK_BYTES):
                 ids, ptr = encode(data, off, tokenizer)
                 size = np.diff(ptr)
                 n = -(-(size + 1) // length)
