@@ -31,7 +31,9 @@ from .training_order import _located
 CUT = 5
 VOCABULARY = 1 << 20
 #: Tokens of one partition of pairs, about.
-PART_TOKENS = 4_000_000
+PART_TOKENS = 2_000_000
+#: Bytes of text whose pairs are sorted together, about.
+SORTED_BYTES = 6 << 20
 SHIFT = np.uint64(21)
 
 
@@ -90,10 +92,11 @@ def _word_counts(rows: DataFrame) -> DataFrame:
 def _numbered(batch: pa.RecordBatch, seen: dict, blocks: dict):
     """(block number, first row, rows) of the stretches of a batch; columns 1 and 2 are path and block."""
     keys = list(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()))
+    _, off = tx.buffers(batch.column(3))
     at = 0
     while at < len(keys):
         to = at + 1
-        while to < len(keys) and keys[to] == keys[at] and to - at < 60_000:
+        while to < len(keys) and keys[to] == keys[at] and to - at < 60_000 and off[to + 1] - off[at] <= SORTED_BYTES:
             to += 1
         first = seen.get(keys[at], 0)
         seen[keys[at]] = first + to - at
