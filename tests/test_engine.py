@@ -224,3 +224,26 @@ def test_plan_has_no_cartesian_product(wide):
     text = df._jdf.queryExecution().executedPlan().toString()
     assert "Cartesian" not in text and "NestedLoop" not in text
     assert plan_for(wide, "0.1").m == 186
+
+
+def test_tree_source(spark, tmp_path):
+    from treesample.sources import tree_source
+
+    (tmp_path / "a.html").write_text("<div><p>one<p>two</div>")
+    (tmp_path / "b.html").write_text("<div><br></div>")
+    tree_source.register(spark)
+    t = spark.read.format("tree").load(str(tmp_path)).where("kind = 'element'")
+    got = sorted((r["doc_id"], r["label_path"]) for r in t.collect())
+    assert got == [(0, "/document"), (0, "/document/div"), (0, "/document/div/p"), (0, "/document/div/p/p"), (1, "/document"), (1, "/document/div"), (1, "/document/div/br")]
+
+
+def test_sql_surface(spark, wide):
+    from treesample.sql import register
+
+    c = register(spark)
+    c.add("w", wide, subtree_sample(wide, "0.1", 42))
+    assert one(c.twig_count("w", "//order[line_R][line_N]")) == 2783
+    assert c.twig_estimate("w", "//order[line_R][line_N]").first()["est"] == pytest.approx(2570)
+    assert c.twig_interval("w", "//order[line_R][line_N]").first()["hi"] == pytest.approx(3171.22, abs=0.01)
+    assert spark.sql("select binom_ratio(4, 2, 2) as r").first()[0] == 6.0
+    assert spark.sql("select count(*) from sample_w where tag = 'order'").first()[0] == 150
