@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -69,6 +71,16 @@ def validate(nodes: DataFrame) -> dict[str, int]:
     return {**row.asDict(), "ids": ids}
 
 
+def cut(df: DataFrame) -> DataFrame:
+    """The rows, written below the session's shared folder (``spark.checkpoint.dir``, else its warehouse) and read
+    back, which ends their lineage."""
+    spark = df.sparkSession
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
+    path = f"{base.rstrip('/')}/treesample-cut-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
 def path_summary(nodes: DataFrame) -> DataFrame:
     """(label_path, level, tag, rec_level, n) for each distinct root path."""
     return nodes.groupBy("label_path", "level", "tag", "rec_level").agg(F.count("*").alias("n"))

@@ -183,3 +183,17 @@ def match_by_paths(nodes: DataFrame, pattern: TwigPattern) -> DataFrame:
         hits = hits.select(F.get("anc", F.size("anc") - 1 - depth).alias("_meet"), F.col("node_id").alias(f"q{leaf.qid}"))
         out = hits if out is None else out.join(hits, "_meet")
     return out.withColumnRenamed("_meet", "meet")
+
+
+def match_ordered(nodes: DataFrame, pattern: TwigPattern) -> DataFrame:
+    """Matches of a regular twig whose branches follow each other in document order, as the pattern lists them.
+    nodes need regions (``label_regions``); places are compared inside one region key."""
+    out = match_regular(nodes, pattern)
+    place = nodes.select("node_id", "region_key", "start")
+    for parent in pattern.nodes:
+        kids = pattern.children(parent.qid)
+        for a, b in zip(kids, kids[1:]):
+            left = place.select(F.col("node_id").alias(f"q{a.qid}"), F.col("region_key").alias("_ka"), F.col("start").alias("_sa"))
+            right = place.select(F.col("node_id").alias(f"q{b.qid}"), F.col("region_key").alias("_kb"), F.col("start").alias("_sb"))
+            out = out.join(left, f"q{a.qid}").join(right, f"q{b.qid}").where("_ka = _kb and _sa < _sb").drop("_ka", "_kb", "_sa", "_sb")
+    return out.select(*sorted(out.columns))

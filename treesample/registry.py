@@ -643,6 +643,41 @@ def sql_surface(spark: SparkSession, d: str) -> DataFrame:
     return spark.sql("select count(*) as answer from tree_wide o join tree_wide a on a.parent_id = o.node_id join tree_wide b on b.parent_id = o.node_id where o.tag = 'order' and a.tag = 'line_R' and b.tag = 'line_N'")
 
 
+@query("around_udtf")
+def around_udtf(spark: SparkSession, d: str) -> DataFrame:
+    """Elements of pages by tag, through the SQL table function."""
+    from .sql import register
+
+    register(spark)
+    read(spark, d, "pages").createOrReplaceTempView("pages_now")
+    return spark.sql("select m.tag, count(*) as n from pages_now, lateral parse_markup(html) m where m.kind = 'element' group by m.tag")
+
+
+@query("around_ordered", f"{WIDE}, x as (select parent_id, node_id, tag from t where level = 2) select count(*) as answer from x a join x b on a.parent_id = b.parent_id and a.node_id < b.node_id where a.tag = 'line_R' and b.tag = 'line_N'")
+def around_ordered(spark: SparkSession, d: str) -> DataFrame:
+    """Returned lines that stand before a new one of the same order."""
+    return match.match_ordered(label_regions(tree(spark, d, "wide")), parse_twig("//order[line_R][line_N]")).agg(F.count("*").alias("answer"))
+
+
+@query("dataset_statistics")
+def dataset_statistics(spark: SparkSession, d: str) -> DataFrame:
+    """Size, depth and recursion of the trees that stand for the three datasets."""
+    out = None
+    for name in ("wide", "market", "pages_light", "pages"):
+        row = tree_stats(tree(spark, d, name)).withColumn("dataset", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("error_by_depth")
+def error_by_depth(spark: SparkSession, d: str) -> DataFrame:
+    """Errors of a small cluster synopsis on rooted paths of the recursive tree, by depth."""
+    t = tree(spark, d, "pages").cache()
+    syn = cluster.compress(cluster.build_stable(t), 3000)
+    rows = [(r["label_path"], r["n"]) for r in path_summary(t).groupBy("label_path").agg(F.sum("n").alias("n")).collect()]
+    return spark.createDataFrame(list(cluster.error_by_depth(syn, rows).items()), "depth int, mean_error double")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``//order[line_R][line_N]`` at a fraction of 10%, with its variance and three intervals."""
     return _estimated(spark, sf_dir)

@@ -37,5 +37,18 @@ class Catalog:
         return self.twig_estimate(name, pattern, p=p).select(f"{how}.*")
 
 
+class ParseMarkup:
+    """Table function: the nodes of a text as (kind, tag, depth, value)."""
+
+    def eval(self, text: str):
+        from treesample.sources.markup import parse
+
+        yield from parse(text or "")
+
+
 def register(spark: SparkSession) -> Catalog:
+    """Functions and table functions; returns the catalog that trees and samples are added to."""
+    from pyspark.sql.functions import udtf
+
+    spark.udtf.register("parse_markup", udtf(ParseMarkup, returnType="kind string, tag string, depth int, value string"))
     return Catalog(spark)
