@@ -261,10 +261,19 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY) -> DataFrame:
                     keys, doc = unpack(a), unpack(b)
                     h, x = (keys >> SHIFT).astype(np.int64), (keys & np.uint64((1 << 21) - 1)).astype(np.int64)
                     s = np.bincount(doc, logs[h] + np.log10(np.maximum(v.p[x], 1e-300)))
-                at = np.flatnonzero(s)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), bid), pa.int32()), pa.array(first + at), pa.array(s[at])], names=["bid", "row", "score"])
-
-    scored = made.where("kind in ('seen', 'unseen')").select("kind", "bid", "first", "a", "b", "c").mapInArrow(final, "bid int, row long, score double")
+                yield pa.RecordBatch.from_arrays([pa.array([bid], pa.int32()), pa.array([first], pa.int64()), pa.array([pack(s)], pa.binary())], names=["bid", "first", "s"])
+
+    def add(group: pa.Table) -> pa.Table:
+        """One stretch of documents: what all partitions have found for it."""
+        each = [unpack(s) for s in group["s"].to_pylist()]
+        total = np.zeros(max(map(len, each)))
+        for s in each:
+            total[: len(s)] += s
+        bid, first = group["bid"][0].as_py(), group["first"][0].as_py()
+        return pa.table({"bid": pa.array(np.full(len(total), bid), pa.int32()), "row": pa.array(first + np.arange(len(total))), "score": pa.array(total)})
+
+    packed = made.where("kind in ('seen', 'unseen')").select("kind", "bid", "first", "a", "b", "c").mapInArrow(final, "bid int, first long, s binary")
+    scored = packed.groupBy("bid", "first").applyInArrow(add, "bid int, row long, score double")
     scored = scored.unionByName(rare.select("bid", "row", "score")).groupBy("bid", "row").agg(F.sum("score").alias("score"))
     zero = F.lit(0)
     out = per_doc.join(rare.select("bid", "row", F.col("known").alias("k2"), F.col("base").alias("b2")), ["bid", "row"], "left").join(scored, ["bid", "row"], "left")
