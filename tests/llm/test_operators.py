@@ -134,6 +134,17 @@ def test_katz_equals_brute_force(spark, corpus):
         assert any(r["base_score"] == pytest.approx(base) and r["score"] == pytest.approx(total) for r in got[i]), i
 
 
+def test_katz_scores_all_words_alike(spark, corpus):
+    """How many words executors hold changes no score: rarer ones are histories and predictions of their own too."""
+    docs = make(spark, corpus).repartition(3)
+    held = F.coalesce(F.col("doc_id"), F.lit(0)) % 4 == 2
+    whole, few, none = (sorted((r["doc_id"], r["base_score"], r["n_known"], r["score"]) for r in katz.score(docs, held, vocabulary=k).collect()) for k in (1 << 20, 20, 0))
+    for got in (few, none):
+        assert [r[:1] + r[2:3] for r in got] == [r[:1] + r[2:3] for r in whole]
+        assert [r[1] for r in got] == pytest.approx([r[1] for r in whole])
+        assert [r[3] for r in got] == pytest.approx([r[3] for r in whole])
+
+
 def test_katz_is_normalised(spark):
     """Over all words that training knows, and the unseen class, the probabilities of a history sum to 1."""
     v = katz.Vocabulary(np.array([5, 9, 7], np.uint64), np.array([4, 3, 6]), 2, 15)

@@ -1,17 +1,19 @@
 """Scoring with a Katz back-off bigram model over words.
 
-Training documents give exact counts of all words (table ``words``) and of all pairs (table ``pairs``, partitioned).
+Training documents give exact counts of all words (table ``words``) and of all pairs (partitioned).
 Pair counts up to ``CUT`` are discounted by Good-Turing; what this frees goes to unseen successors in proportion to
-the word distribution, and the back-off weight of each history normalises it exactly (table ``histories``).
+the word distribution, and the back-off weight of each history normalises it exactly.
 
-Histories and predictions are classes: each of the ``vocabulary`` most frequent words is one, all rarer words share
-one class (the vocabulary is a bounded table that executors hold). A rare word's probability is its class's times
-its share of the class, from exact counts over all data, so nothing is cut off: unseen words have a share too.
+Every word is a history and a prediction of its own. The ``vocabulary`` most frequent words have numbers and counts
+that all executors hold (a bounded table, for speed only); all other words go by their 64-bit hash, and their counts
+are joined from ``words``. The size of that table changes no result.
 
 Pairs are never shuffled row by row. Each batch of documents sorts its pairs and sends each partition one
 compressed block of distinct pairs with the documents that hold them; partitions take pairs by history, those
 of very frequent histories by the pair itself, so that no history is a hot spot. A partition counts its pairs,
-scores the seen ones, and lists the unseen ones for the back-off step, which needs no further shuffle.
+scores the seen ones, and lists the histories of unseen ones. Their back-off weights are worked out partition by
+partition, once the counts of rarer successors are joined; only those of very frequent histories, whose number is
+bounded by the number of partitions, go through the driver.
 
 Defined cases: null or empty text is the end token alone; without training documents every word is unseen; rows
 that share an id are scored one by one; ids may be null (they then count as training documents).
@@ -19,6 +21,8 @@ that share an id are scored one by one; ids may be null (they then count as trai
 
 from __future__ import annotations
 
+from typing import NamedTuple
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -29,12 +33,14 @@ from . import text as tx
 from .training_order import _located
 
 CUT = 5
+#: Words whose counts executors hold; the others' are joined.
 VOCABULARY = 1 << 20
 #: Tokens of one partition of pairs, about.
 PART_TOKENS = 2_000_000
 #: Bytes of text whose pairs are sorted together, about.
 SORTED_BYTES = 6 << 20
-SHIFT = np.uint64(21)
+SHIFT = np.uint64(32)
+LOW = np.uint64((1 << 32) - 1)
 
 
 def pack(a: np.ndarray) -> bytes:
@@ -58,7 +64,7 @@ def discounts(n: list[int]) -> np.ndarray:
 
 
 class Vocabulary:
-    """Classes: 0..size-1 by hash order, then rare words, the end and the start of a text."""
+    """Numbers: 0..size-1 by hash order, then words looked up elsewhere, the end and the start of a text."""
 
     def __init__(self, words: np.ndarray, counts: np.ndarray, docs: int, tokens: int):
         order = np.argsort(words)
@@ -105,14 +111,20 @@ def _numbered(batch: pa.RecordBatch, seen: dict, blocks: dict):
 
 
 def _tokens(column: pa.Array, v: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Classes of all words, their hashes, and where each text's begin."""
-    c, h, ptr = [np.zeros(0, np.int64)], [np.zeros(0, np.uint64)], [0]
+    """Numbers of all words, their hashes, and where each text's begin."""
+    h, ptr = [np.zeros(0, np.uint64)], [0]
     for _, _, data, off in tx.blocks(column):
         w = tx.Words(data, off, "solid")
-        c.append(v.classes(w.hashes))
         h.append(w.hashes)
         ptr += (w.ptr[1:] + ptr[-1]).tolist()
-    return np.concatenate(c), np.concatenate(h), np.array(ptr)
+    h = np.concatenate(h)
+    return v.classes(h), h, np.array(ptr)
+
+
+class Known(NamedTuple):
+    """How often each of some histories occurs."""
+
+    history: np.ndarray
 
 
 def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY) -> DataFrame:
@@ -126,7 +138,6 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY) -> DataFrame:
     tokens, types = total + n_docs, kinds + (n_docs > 0)
     top = words.orderBy(F.desc("n"), "w").limit(vocabulary).toArrow()
     v = Vocabulary(top["w"].to_numpy().view(np.uint64), top["n"].to_numpy(), n_docs, tokens)
-    rare_types = kinds - top.num_rows
     found = rows.groupBy("path", "block").count().collect()
     numbers = {(r["path"], r["block"]): i for i, r in enumerate(sorted(found, key=lambda r: (r["path"], r["block"])))}
     parts = max(2, -(-tokens // PART_TOKENS))
@@ -156,21 +167,28 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY) -> DataFrame:
 
     names = ["bid", "row", "doc_id", "held", "n", "known", "base", "w"]
     first = rows.select("doc_id", "path", "block", "text", "held").mapInArrow(alone, "bid int, row long, doc_id long, held boolean, n long, known long, base double, w long")
+    first = common.stored(first, "katz-documents")
     per_doc = first.where("w is null")
     rare = first.where("w is not null").select("bid", "row", "n", "w").join(words.withColumnRenamed("n", "c"), "w", "left").withColumn("c", F.coalesce("c", F.lit(0)))
-    rare_room = float(tokens - n_docs - int(top["n"].to_numpy().sum()) + rare_types + 1)
-    rare = rare.groupBy("bid", "row").agg(F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("known"), F.sum(F.col("n") * F.log10((F.col("c") + 1) / denominator)).alias("base"), F.sum(F.col("n") * F.log10((F.col("c") + 1) / rare_room)).alias("score"))
+    rare = rare.groupBy("bid", "row").agg(F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("known"), F.sum(F.col("n") * F.log10((F.col("c") + 1) / denominator)).alias("base"))
 
     # Pairs of a batch, in one block for each partition.
     hot = tokens / (16 * parts)
+    numbered = len(v.p)
 
     def pairs(batches):
         v, numbers = shared.value
+        very = v.history > hot
+        own = tx.mix(np.arange(numbered, dtype=np.uint64))
+        home = (own % np.uint64(parts)).astype(np.int32)
         seen: dict = {}
         for batch in batches:
             for block, first, lo, hi in _numbered(batch, seen, numbers):
-                c, _, ptr = _tokens(batch.column(3).slice(lo, hi - lo), v)
+                c, hashes, ptr = _tokens(batch.column(3).slice(lo, hi - lo), v)
                 n = hi - lo
+                away = c == v.rare
+                others, c[away] = np.unique(hashes[away], return_inverse=True)
+                c[away] += numbered
                 size = np.diff(ptr) + 1
                 begin = np.cumsum(size) - size
                 now = np.full(len(c) + n, v.end, np.int64)
@@ -181,9 +199,15 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY) -> DataFrame:
                 before[1:] = now[:-1]
                 before[begin] = v.start
                 key = (before.astype(np.uint64) << SHIFT) | now.astype(np.uint64)
-                part = (np.where(v.history[before] > hot, tx.mix(key), tx.mix(before.astype(np.uint64))) % np.uint64(parts)).astype(np.int64)
+                part = np.concatenate([home, (others % np.uint64(parts)).astype(np.int32)])[before]
+                often = np.flatnonzero(np.concatenate([very, np.zeros(len(others), bool)])[before])
+                ahead = now[often]
+                far = ahead >= numbered
+                ahead = np.where(far, others[np.where(far, ahead - numbered, 0)] if len(others) else 0, own[np.where(far, 0, ahead)])
+                part[often] = tx.mix(own[before[often]] ^ (ahead * np.uint64(3))) % np.uint64(parts)
                 doc = np.repeat(np.arange(n, dtype=np.uint16), size)
-                order = np.lexsort((key, part))
+                order = np.argsort(key)
+                order = order[np.argsort(part[order].astype(np.uint16 if parts <= 1 << 16 else np.int32), kind="stable")]
                 key, doc, part = key[order], doc[order], part[order]
                 held = np.packbits(batch.column(4).slice(lo, n).to_numpy(zero_copy_only=False).astype(bool)).tobytes()
                 cut = np.searchsorted(part, np.arange(parts + 1))
@@ -192,77 +216,141 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY) -> DataFrame:
                     k = key[cut[p] : cut[p + 1]]
                     start = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]]))
                     runs = np.diff(np.concatenate([start, [len(k)]])).astype(np.uint32)
-                    out.append((p, block, first, held, pack(np.diff(k[start], prepend=np.uint64(0))), pack(runs), pack(doc[cut[p] : cut[p + 1]])))
+                    k = k[start]
+                    used = np.concatenate([k >> SHIFT, k & LOW])
+                    used = np.unique(used[used >= numbered])
+                    names_of = pack(np.concatenate([used, others[used.astype(np.int64) - numbered]])) if len(used) else None
+                    out.append((p, block, first, held, pack(np.diff(k, prepend=np.uint64(0))), pack(runs), pack(doc[cut[p] : cut[p + 1]]), names_of))
                 cols = list(zip(*out))
-                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, [pa.int32(), pa.int32(), pa.int64(), *[pa.binary()] * 4])], names=["part", "bid", "first", "held", "keys", "runs", "docs"])
+                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, [pa.int32(), pa.int32(), pa.int64(), *[pa.binary()] * 5])], names=["part", "bid", "first", "held", "keys", "runs", "docs", "others"])
 
-    blocks = rows.select("doc_id", "path", "block", "text", "held").mapInArrow(pairs, "part int, bid int, first long, held binary, keys binary, runs binary, docs binary")
+    blocks = rows.select("doc_id", "path", "block", "text", "held").mapInArrow(pairs, "part int, bid int, first long, held binary, keys binary, runs binary, docs binary, others binary")
 
     def reduce(group: pa.Table) -> pa.Table:
         v, _ = shared.value
+        part = group["part"][0].as_py()
+        rows = group.select(["bid", "first", "held", "keys", "runs", "docs", "others"]).to_pylist()
+        named = [unpack(r["others"]).reshape(2, -1) if r["others"] else np.zeros((2, 0), np.uint64) for r in rows]
+        others = np.unique(np.concatenate([x[1] for x in named]))
         each = []
-        for r in group.select(["bid", "first", "held", "keys", "runs", "docs"]).to_pylist():
+        for r, (local, name) in zip(rows, named):
             u, runs, doc = np.cumsum(unpack(r["keys"]), dtype=np.uint64), unpack(r["runs"]).astype(np.int64), unpack(r["docs"])
+            if len(local):  # numbers of the block become numbers of the partition
+                to = np.searchsorted(others, name).astype(np.uint64) + np.uint64(numbered)
+                h, x = u >> SHIFT, u & LOW
+                for side in (h, x):
+                    m = side >= numbered
+                    side[m] = to[np.searchsorted(local, side[m])]
+                u = (h << SHIFT) | x
             held = np.unpackbits(np.frombuffer(r["held"], np.uint8)).astype(bool)
             learned = np.add.reduceat((~held[doc]).astype(np.int64), np.cumsum(runs) - runs)
             each.append((r["bid"], r["first"], u, runs, doc, learned))
         keys, inverse = np.unique(np.concatenate([e[2] for e in each]), return_inverse=True)
         count = np.bincount(inverse, np.concatenate([e[5] for e in each]), len(keys)).astype(np.int64)
-        h, x = (keys >> SHIFT).astype(np.int64), (keys & np.uint64((1 << 21) - 1)).astype(np.int64)
-        out = []
+        h, x = (keys >> SHIFT).astype(np.int64), (keys & LOW).astype(np.int64)
         live = count > 0
-        hu, hi = np.unique(h[live], return_inverse=True)
-        c = count[live]
-        stats = [np.bincount(hi, c == r, len(hu)) for r in range(1, CUT + 1)] + [np.bincount(hi, np.where(c > CUT, c, 0), len(hu)), np.bincount(hi, v.p[x[live]], len(hu))]
-        numbers_of = [int((c == r).sum()) for r in range(1, CUT + 2)]
-        out.append(("history", None, None, np.array(numbers_of, np.int64).tobytes(), pack(hu), pack(np.concatenate(stats))))
-        out.append(("pairs", None, None, None, pack(np.diff(keys[live], prepend=np.uint64(0))), pack(c)))
-        ratio = np.log10(np.maximum(count, 1) / np.maximum(v.history[h], 1))
+        hu, hi = np.unique(h, return_inverse=True)
+        close = hu < numbered
+        all_of, very = np.bincount(hi, count, len(hu)), np.zeros(len(hu), bool)
+        all_of[close] = v.history[hu[close]]
+        very[close] = all_of[close] > hot
+        p = np.zeros(len(x))  # what executors know; the rest is joined later
+        p[x < numbered] = v.p[x[x < numbered]]
+        # the histories whose weights this partition asks for, and those it has a share of only
+        asked = (np.bincount(hi, ~live, len(hu)) > 0) & (all_of > 0) & ~very
+        out = [(part, "count", None, None, np.array([int((count == r).sum()) for r in range(1, CUT + 2)], np.int64).tobytes(), None, None)]
+        for kind, chosen, owner in (("history", asked, part), ("share", very, -1)):
+            if not chosen.any():
+                continue
+            at = np.cumsum(chosen) - 1
+            size, use = int(chosen.sum()), live & chosen[hi]
+            k, c = at[hi[use]], count[use]
+            stats = [np.bincount(k, c == r, size) for r in range(1, CUT + 1)] + [np.bincount(k, np.where(c > CUT, c, 0), size), np.bincount(k, p[use], size)]
+            out.append((part, kind, None, None, pack(hu[chosen]), pack(np.concatenate(stats)), pack(all_of[chosen])))
+            far = use & (x >= numbered)
+            if far.any():
+                out.append((owner, "far", None, None, pack(at[hi[far]] if kind == "history" else h[far]), pack(others[x[far] - numbered]), None))
+        place = np.cumsum(asked) - 1
+        ratio = np.log10(np.where(live, count / np.maximum(all_of[hi], 1), np.where(p > 0, p, 1)))
         at = 0
         for bid, first, u, runs, doc, _ in each:
             idx = np.repeat(inverse[at : at + len(u)], runs)
             at += len(u)
             ok = live[idx]
             n = int(doc.max()) + 1
-            sums = np.bincount(doc[ok], ratio[idx[ok]], n)
+            sums = np.bincount(doc, ratio[idx], n)
             by_r = [np.bincount(doc[ok & (count[idx] == r)], minlength=n).astype(np.uint32) for r in range(1, CUT + 1)]
-            out.append(("seen", bid, first, None, pack(sums), pack(np.concatenate(by_r))))
-            if not ok.all():
-                out.append(("unseen", bid, first, pack(keys[idx[~ok]]), pack(doc[~ok]), None))
-        cols = list(zip(*out))
-        return pa.table({n: pa.array(c, t) for n, c, t in zip(["kind", "bid", "first", "a", "b", "c"], cols, [pa.string(), pa.int32(), pa.int64(), *[pa.binary()] * 3])})
-
-    reduced = blocks.groupBy("part").applyInArrow(reduce, "kind string, bid int, first long, a binary, b binary, c binary")
+            out.append((part, "seen", bid, first, None, pack(sums), pack(np.concatenate(by_r))))
+            if ok.all():
+                continue
+            i, j = idx[~ok], doc[~ok]
+            for kind, m, what in (("unseen", asked[hi[i]], place[hi[i]]), ("often", very[hi[i]], h[i]), ("look", x[i] >= numbered, x[i] - numbered)):
+                if m.any():
+                    out.append((part, kind, bid, first, pack(others[what[m]] if kind == "look" else what[m]), pack(j[m]), None))
+        return pa.table({n: pa.array(c, t) for n, c, t in zip(["part", "kind", "bid", "first", "a", "b", "c"], zip(*out), [pa.int32(), pa.string(), pa.int32(), pa.int64(), *[pa.binary()] * 3])})
+
+    shape = "part int, kind string, bid int, first long, a binary, b binary, c binary"
+    reduced = blocks.groupBy("part").applyInArrow(reduce, shape)
     path = common.scratch(spark, "katz-pairs")
     reduced.write.partitionBy("kind").parquet(path)
-    made = spark.read.schema("bid int, first long, a binary, b binary, c binary, kind string").parquet(path)
+    made = spark.read.schema("part int, bid int, first long, a binary, b binary, c binary, kind string").parquet(path)
 
-    # Discounts from all partitions, then the back-off weight of every history (a table of bounded size).
+    # Counts of successors that executors don't hold, summed for each history.
+    def successors(batches):
+        for batch in batches:
+            for part, a, b in zip(*(x.to_pylist() for x in batch.columns)):
+                at, w = unpack(a), unpack(b)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), part), pa.int32()), pa.array(at), pa.array(w.view(np.int64))], names=["part", "at", "w"])
+
+    far = made.where("kind = 'far'").select("part", "a", "b").mapInArrow(successors, "part int, at long, w long")
+    far = common.stored(far.join(words, "w").groupBy("part", "at").agg(F.sum("n").alias("n")), "katz-successors")
+
+    # Discounts from all partitions, then the weights of the very frequent histories (at most 16 for each partition).
     n_by_count = np.zeros(CUT + 1, np.int64)
-    size = len(v.p)
-    sums = np.zeros((CUT + 2, size))
-    for r in made.where("kind = 'history'").select("a", "b", "c").toLocalIterator():
+    for r in made.where("kind = 'count'").select("a").toLocalIterator():
         n_by_count += np.frombuffer(r["a"], np.int64)
-        at = unpack(r["b"])
-        sums[:, at] += unpack(r["c"]).reshape(CUT + 2, -1)
     d = discounts(n_by_count.tolist())
-    weights = backoff(v, sums, d)
-    back = spark.sparkContext.broadcast((d, weights))
+    often = np.flatnonzero(v.history > hot)
+    sums = np.zeros((CUT + 2, len(often)))
+    for r in made.where("kind = 'share'").select("a", "b").toLocalIterator():
+        sums[:, np.searchsorted(often, unpack(r["a"]))] += unpack(r["b"]).reshape(CUT + 2, -1)
+    for r in far.where("part = -1").collect():
+        sums[CUT + 1, np.searchsorted(often, r["at"])] += r["n"] / (tokens + 1)
+    back = spark.sparkContext.broadcast((d, often, backoff(Known(v.history[often]), sums, d)[0]))
+
+    def weigh(mine: pa.Table, found: pa.Table) -> pa.Table:
+        """One partition: the weights of its histories for each stretch of documents with unseen pairs."""
+        d = back.value[0]
+        kinds = mine["kind"].to_pylist()
+        out = []
+        if "history" in kinds:
+            k = kinds.index("history")
+            n = unpack(mine["c"][k].as_py())
+            sums = unpack(mine["b"][k].as_py()).reshape(CUT + 2, -1).copy()
+            sums[CUT + 1, found["at"].to_numpy()] += found["n"].to_numpy() / (tokens + 1)
+            logs = backoff(Known(n), sums, d)[0]
+            for kind, bid, first, a, b in zip(kinds, *(mine[x].to_pylist() for x in ("bid", "first", "a", "b"))):
+                if kind == "unseen":
+                    out.append((bid, first, pack(np.bincount(unpack(b), logs[unpack(a)]))))
+        return pa.table({n: pa.array(c, t) for n, c, t in zip(["bid", "first", "s"], zip(*out) if out else [[]] * 3, [pa.int32(), pa.int64(), pa.binary()])})
 
     def final(batches):
-        v, _ = shared.value
-        d, (logs, scale) = back.value
+        d, often, logs = back.value
         for batch in batches:
             for kind, bid, first, a, b, c in zip(*(x.to_pylist() for x in batch.columns)):
                 if kind == "seen":
                     s = unpack(b).copy()
                     s += (unpack(c).reshape(CUT, -1) * np.log10(d[1:, None])).sum(0)
                 else:
-                    keys, doc = unpack(a), unpack(b)
-                    h, x = (keys >> SHIFT).astype(np.int64), (keys & np.uint64((1 << 21) - 1)).astype(np.int64)
-                    s = np.bincount(doc, logs[h] + np.log10(np.maximum(v.p[x], 1e-300)))
+                    s = np.bincount(unpack(b), logs[np.searchsorted(often, unpack(a))])
                 yield pa.RecordBatch.from_arrays([pa.array([bid], pa.int32()), pa.array([first], pa.int64()), pa.array([pack(s)], pa.binary())], names=["bid", "first", "s"])
 
+    def unknown(batches):
+        for batch in batches:
+            for bid, first, a, b in zip(*(x.to_pylist() for x in batch.columns)):
+                w, doc = unpack(a), unpack(b)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(w), bid), pa.int32()), pa.array(first + doc.astype(np.int64)), pa.array(w.view(np.int64))], names=["bid", "row", "w"])
+
     def add(group: pa.Table) -> pa.Table:
         """One stretch of documents: what all partitions have found for it."""
         each = [unpack(s) for s in group["s"].to_pylist()]
@@ -272,15 +360,20 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY) -> DataFrame:
         bid, first = group["bid"][0].as_py(), group["first"][0].as_py()
         return pa.table({"bid": pa.array(np.full(len(total), bid), pa.int32()), "row": pa.array(first + np.arange(len(total))), "score": pa.array(total)})
 
-    packed = made.where("kind in ('seen', 'unseen')").select("kind", "bid", "first", "a", "b", "c").mapInArrow(final, "bid int, first long, s binary")
+    short = "bid int, first long, s binary"
+    packed = made.where("kind in ('seen', 'often')").select("kind", "bid", "first", "a", "b", "c").mapInArrow(final, short)
+    asking = made.where("kind in ('history', 'unseen')").groupBy("part")
+    packed = packed.unionByName(asking.cogroup(far.where("part >= 0").groupBy("part")).applyInArrow(weigh, short))
     scored = packed.groupBy("bid", "first").applyInArrow(add, "bid int, row long, score double")
-    scored = scored.unionByName(rare.select("bid", "row", "score")).groupBy("bid", "row").agg(F.sum("score").alias("score"))
+    look = made.where("kind = 'look'").select("bid", "first", "a", "b").mapInArrow(unknown, "bid int, row long, w long").groupBy("bid", "row", "w").count()
+    look = look.join(words.withColumnRenamed("n", "c"), "w", "left").select("bid", "row", (F.col("count") * F.log10(F.coalesce("c", F.lit(1)) / float(tokens + 1))).alias("score"))
+    scored = scored.unionByName(look).groupBy("bid", "row").agg(F.sum("score").alias("score"))
     zero = F.lit(0)
     out = per_doc.join(rare.select("bid", "row", F.col("known").alias("k2"), F.col("base").alias("b2")), ["bid", "row"], "left").join(scored, ["bid", "row"], "left")
     return out.select("doc_id", F.col("held").alias("held_out"), F.col("n").alias("n_tokens"), (F.col("known") + F.coalesce("k2", zero)).alias("n_known"), F.lit(tokens).cast("long").alias("train_tokens"), (F.col("base") + F.coalesce("b2", F.lit(0.0))).alias("base_score"), F.coalesce("score", F.lit(0.0)).alias("score"))
 
 
-def backoff(v: Vocabulary, sums: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, float]:
+def backoff(v: Vocabulary | Known, sums: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, float]:
     """log10 of each history's back-off weight: the mass that discounting frees, over the word mass of unseen
     successors. A history without any successor backs off with weight 1."""
     seen = (sums[:CUT] * (np.arange(1, CUT + 1) * d[1:])[:, None]).sum(0) + sums[CUT]
