@@ -94,6 +94,16 @@ def test_licenses(spark):
     assert licenses.report(make(spark, []).limit(0)).count() == 0
 
 
+def test_licenses_finds_all_notices_of_a_document(spark):
+    """A document may hold many notices: none of their words is left out of the look-up."""
+    labels = {"bsd", "isc", "mpl-2.0", "mit-text", "unlicense", "mit-notice", "apache-2.0", "gpl-3.0", "cc-by-4.0"}
+    some = ". ".join(notice for label, notice, _ in licenses.NOTICES if label in labels)
+    every = ".\n".join(notice for _, notice, _ in licenses.NOTICES)
+    got = {r["doc_id"]: set(r["labels"].split(",")) for r in licenses.report(make(spark, [(0, some), (1, every), (2, "the of to"), (3, "a software")])).collect()}
+    assert labels <= got[0]
+    assert {label for label, _, _ in licenses.NOTICES} <= got[1]
+
+
 # 3
 
 

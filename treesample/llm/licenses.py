@@ -1,8 +1,8 @@
 """License scans with a positional index of rare words.
 
 Licence notices are templates with mandatory key phrases. The document frequency of every word of the templates
-is counted over all documents; each template and phrase is indexed by its rarest words only. In a document the
-highest-IDF licence words present are looked up; each of their places votes for the template start that the
+is counted over all documents; each template and phrase is indexed by its rarest words only. In a document all
+indexed words present are looked up, highest IDF first; each of their places votes for the template start that the
 relative position implies, starts with enough votes are aligned word by word, and a notice is accepted if its
 mandatory phrases stand where they should (a few inserted words are allowed) and enough of it agrees. Base
 phrases are found the same way without the limit on words: at all places of a phrase's rarest word, the other
@@ -130,7 +130,7 @@ class Index:
         return next((i for i in range(len(ks) - len(part) + 1) if ks[i : i + len(part)] == part), 0)
 
 
-def _scan(index: Index, at: np.ndarray, number: np.ndarray, size: int, top: int, slack: int, share: float) -> tuple[int, int | None, int | None, set, set, float]:
+def _scan(index: Index, at: np.ndarray, number: np.ndarray, size: int, slack: int, share: float) -> tuple[int, int | None, int | None, set, set, float]:
     """One document with vocabulary words ``number`` at ``at``: base places, base labels, labels, score."""
     places, labels, n_base = [], set(), 0
     word_at = dict(zip(at.tolist(), number.tolist()))
@@ -146,7 +146,7 @@ def _scan(index: Index, at: np.ndarray, number: np.ndarray, size: int, top: int,
             places += [int(start.min()), int(start.max())]
             labels.add(label)
     votes: dict[tuple[int, int], int] = {}
-    rare_here = sorted((k for k in by_word if k in index.postings), key=lambda k: (-index.idf[k], index.vocab[k]))[:top]
+    rare_here = sorted((k for k in by_word if k in index.postings), key=lambda k: (-index.idf[k], index.vocab[k]))
     for k in rare_here:
         for t, p in index.postings[k]:
             for s in (by_word[k] - p).tolist():
@@ -166,7 +166,7 @@ def _scan(index: Index, at: np.ndarray, number: np.ndarray, size: int, top: int,
     return n_base, min(places, default=None), max(places, default=None), labels, labels | found, score
 
 
-def scan(docs: DataFrame, keep: list[str], top: int = 12, slack: int = 3, share: float = 0.5) -> DataFrame:
+def scan(docs: DataFrame, keep: list[str], slack: int = 3, share: float = 0.5) -> DataFrame:
     """The columns ``keep`` with n_words, n_base, first_word, last_word, base_labels, labels and score."""
     vocab = vocabulary()
     n_docs, df = document_frequency(docs, vocab)
@@ -186,7 +186,7 @@ def scan(docs: DataFrame, keep: list[str], top: int = 12, slack: int = 3, share:
                 n_base, first, last, base, labels, score = [0] * n, [None] * n, [None] * n, [[]] * n, [[]] * n, [0.0] * n
                 for d in np.flatnonzero(np.diff(cut)).tolist():
                     a, b = cut[d], cut[d + 1]
-                    n_base[d], first[d], last[d], x, y, score[d] = _scan(index, at[a:b] - w.ptr[d], k[a:b], n, top, slack, share)
+                    n_base[d], first[d], last[d], x, y, score[d] = _scan(index, at[a:b] - w.ptr[d], k[a:b], n, slack, share)
                     base[d], labels[d] = sorted(x), sorted(y)
                 ints = lambda v: pa.array(v, pa.int64())
                 texts = lambda v: pa.array(v, pa.list_(pa.string()))
