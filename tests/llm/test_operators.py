@@ -257,6 +257,17 @@ def test_warc_round_trip(spark):
     assert warc.report(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_warc_keeps_pages_with_long_urls(spark):
+    """A header may be of any length: neither its page nor those behind it in the file are lost."""
+    rows = [(1, "u", "a"), (2, "u" * 70_000, "b"), (3, "v" * 300_000, "x" * 1500), (4, "u", "x" * 1500), (5, "u", "c")]
+    for setting in ("128m", "5000"):
+        spark.conf.set("spark.sql.files.maxPartitionBytes", setting)
+        got = {r["page_id"]: r for r in warc.report(spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)).collect()}
+        spark.conf.set("spark.sql.files.maxPartitionBytes", "128m")
+        assert {i: r["payload_digest"] for i, r in got.items()} == {i: hashlib.sha1(html.encode()).hexdigest() for i, _, html in rows}
+        assert {i: r["refers_to"] for i, r in got.items() if r["record_type"] == "revisit"} == {3: 4}
+
+
 # 7
 
 

@@ -62,7 +62,7 @@ _PIECE = "path string, block long, rel long, size long, head long, content long,
 
 def _header(piece: bytes) -> tuple[int, dict] | None:
     """Length of the header behind the magic and its fields, if it is sound."""
-    end = piece.find(b"\r\n\r\n", 0, 1 << 16)
+    end = piece.find(b"\r\n\r\n")
     if end < 0:
         return None
     fields = {k.lower(): v for k, v in _FIELD.findall(piece[: end + 2])}
