@@ -2,7 +2,8 @@
 
 Training documents give exact counts of all words (table ``words``) and of all pairs (partitioned).
 Pair counts up to ``CUT`` are discounted by Good-Turing; what this frees goes to unseen successors in proportion to
-the word distribution, and the back-off weight of each history normalises it exactly.
+the word distribution, and the back-off weight of each history normalises it exactly, unless none of its
+n counts is discounted: then 1 / (n + 1) is added for unseen successors, and it sums to that much over 1.
 
 Every word is a history and a prediction of its own. The ``vocabulary`` most frequent words have numbers and counts
 that all executors hold (a bounded table, for speed only); all other words go by their 64-bit hash, and their counts
