@@ -286,9 +286,10 @@ def test_shards_round_trip(spark, corpus, tmp_path):
     parts = collections.defaultdict(dict)
     for r in rows:
         parts[r["doc_id"]][r["seq_no"]] = bytes(r["ids"])
-    enc = training_order._encoder(training_order.TOKENIZER)
+    enc = training_order.Tokenizer(training_order.read_ranks(training_order.TOKENIZER)).enc
+    assert len(parts) == docs.count()
     for r in docs.collect():
-        ids = b"".join(parts[-1 if r["doc_id"] is None else r["doc_id"]][k] for k in sorted(parts[-1 if r["doc_id"] is None else r["doc_id"]]))
+        ids = b"".join(parts[r["doc_id"]][k] for k in sorted(parts[r["doc_id"]]))
         assert np.frombuffer(ids, "<u2").tolist() == [*enc.encode_ordinary(r["text"] or ""), training_order.END]
     size = training_order.record_bytes(16)
     for folder in (tmp_path / "s").glob("shard=*"):

@@ -98,7 +98,7 @@ def chunks(docs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([ids, i32(np.arange(len(row)) - first), i32(starts - off[row]), i32(ends - off[row]), i32(words), pa.array(digest)], names=["doc_id", "k", "start", "stop", "n_words", "digest"])
 
     rows = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return rows.mapInArrow(run, "doc_id long, k int, start int, stop int, n_words int, digest long")
+    return common.map_arrow(rows, run, "doc_id long, k int, start int, stop int, n_words int, digest long")
 
 
 def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import uuid
 from collections.abc import Callable
 
@@ -9,6 +10,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from . import text as tx
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -44,9 +47,31 @@ def free_name(df: DataFrame, base: str) -> str:
     return name
 
 
-def map_arrow(df: DataFrame, fn: Callable, schema: T.StructType) -> DataFrame:
-    """``mapInArrow`` with a schema of Spark types."""
-    return df.mapInArrow(fn, schema)
+def give_back() -> None:
+    """Returns the memory that a task has used to the system: Python workers outlive tasks, and the functions of
+    each task, pickled by value, bring globals of their own."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    tx._state.clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only where the C library has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def map_arrow(df: DataFrame, fn: Callable, schema: T.StructType | str) -> DataFrame:
+    """``mapInArrow``; a worker gives its memory back at the end of a task."""
+
+    def run(batches):
+        try:
+            yield from fn(batches)
+        finally:
+            give_back()
+
+    return df.mapInArrow(run, schema)
 
 
 def long_or_null(name: str):

@@ -64,7 +64,7 @@ def connected_components(edges: DataFrame, small: int = SMALL) -> DataFrame:
     while True:
         n = edges.count()
         if n <= small:
-            last = edges.repartition(1).mapInArrow(_finish, "node long, component long")
+            last = common.map_arrow(edges.repartition(1), _finish, "node long, component long")
             if labels is None:
                 return common.stored(last, "labels")
             final = last.withColumnRenamed("node", "was").withColumnRenamed("component", "now")

@@ -145,7 +145,7 @@ def sample(docs: DataFrame, per_language: int) -> tuple[np.ndarray, list[str]]:
                 keep = np.flatnonzero(ok)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo).take(pa.array(keep)), pa.array([r.astype(np.float16).tobytes() for r in x[keep]], pa.binary())], names=["lang", "x"])
 
-    rows = known.where(u < rate).select("lang", "text").mapInArrow(run, "lang string, x binary").toArrow()
+    rows = common.map_arrow(known.where(u < rate).select("lang", "text"), run, "lang string, x binary").toArrow()
     x = np.array([np.frombuffer(v, np.float16) for v in rows["x"].to_pylist()], np.float32).reshape(rows.num_rows, FEATURES)
     return x, rows["lang"].to_pylist()
 

@@ -97,7 +97,7 @@ def document_frequency(docs: DataFrame, vocab: list[str]) -> tuple[int, list[int
                 n += hi - lo
         yield pa.RecordBatch.from_arrays([pa.array([-1, *range(size)], pa.int32()), pa.array([n, *df.tolist()], pa.int64())], names=["k", "n"])
 
-    got = {r.k: r.n for r in docs.select("text").mapInArrow(run, "k int, n long").groupBy("k").agg(F.sum("n").alias("n")).collect()}
+    got = {r.k: r.n for r in common.map_arrow(docs.select("text"), run, "k int, n long").groupBy("k").agg(F.sum("n").alias("n")).collect()}
     return got.get(-1, 0), [got.get(i, 0) for i in range(size)]
 
 

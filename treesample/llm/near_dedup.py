@@ -113,7 +113,7 @@ def _features(docs: DataFrame, shingle: int, permutations: int, rows: int) -> Da
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * n), pa.array(keys.ravel()))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(np.diff(ptr)), *map(pa.array, sums), _binary(sig), lists], names=["doc_id", "n", "d1", "d2", "sig", "keys"])
 
-    return docs.mapInArrow(run, "doc_id long, n long, d1 long, d2 long, sig binary, keys array<long>")
+    return common.map_arrow(docs, run, "doc_id long, n long, d1 long, d2 long, sig binary, keys array<long>")
 
 
 def groups(batches: Iterator[pa.RecordBatch], by: int) -> Iterator[pa.Table]:
@@ -223,7 +223,7 @@ def _equal_enough(percent: int):
 
 def _tasks(df: DataFrame, group: str, link) -> DataFrame:
     dealt = df.repartition(common.partitions(df.sparkSession), group, "part").sortWithinPartitions(group, "part")
-    return dealt.mapInArrow(_pairs_task(link), "u long, v long").distinct()
+    return common.map_arrow(dealt, _pairs_task(link), "u long, v long").distinct()
 
 
 def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutations: int = PERMUTATIONS, rows: int = ROWS, least: float = LEAST) -> DataFrame:
@@ -258,7 +258,7 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
 
     # always by sort and merge, so that small and large inputs take the same way
     texts = docs.join(sized.withColumnRenamed("node", "c").hint("merge"), F.col("doc_id") == F.col("c")).select("component", "c", "size", "text")
-    full = texts.mapInArrow(sets, "component long, c long, size long, set binary").where("length(set) > 0")
+    full = common.map_arrow(texts, sets, "component long, c long, size long, set binary").where("length(set) > 0")
     cols = ("component", "part", "own", "c", "set")
     links = _tasks(split_groups(full, "component", "c", "size").select(*cols), "component", _equal_enough(percent))
     final = connected_components(links).withColumnRenamed("component", "root")

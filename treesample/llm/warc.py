@@ -115,7 +115,7 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
     """(path, offset, type, id, refers, url, declared, digest, bytes) of each record of the archives."""
     raw = spark.read.option("lineSep", MAGIC).text(path)
     raw = raw.select(F.col("_metadata.file_path").alias("path"), F.col("_metadata.file_block_start").alias("block"), F.col("value").cast("binary").alias("value"))
-    pieces = common.stored(raw.mapInArrow(_pieces, _PIECE), "warc-pieces")
+    pieces = common.stored(common.map_arrow(raw, _pieces, _PIECE), "warc-pieces")
     sep = len(MAGIC)
     # Piece k of a file begins behind the magic at the summed lengths of those before it.
     blocks = pieces.groupBy("path", "block").agg(F.sum(F.col("size") + sep).alias("length"))
@@ -160,7 +160,7 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
     parts = common.stored(parts, "warc-parts")
     # Pieces that looked like whole records have left their bytes behind; those few are read once more.
     missing = parts.where("data is null").drop("data")
-    again = raw.mapInArrow(_bytes, "path string, block long, rel long, data binary").join(missing, ["path", "block", "rel"])
+    again = common.map_arrow(raw, _bytes, "path string, block long, rel long, data binary").join(missing, ["path", "block", "rel"])
     full = parts.where("data is not null").unionByName(again)
     bodies = full.groupBy("path", "owner").agg(F.sort_array(F.collect_list(F.struct("offset", "data"))).alias("parts"))
     glued = F.array_join(F.transform("parts", lambda p: F.hex(p["data"])), MAGIC.encode().hex().upper())
