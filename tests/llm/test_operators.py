@@ -107,73 +107,104 @@ def test_licenses_finds_all_notices_of_a_document(spark):
 # 3
 
 
-def test_katz_equals_brute_force(spark, corpus):
-    docs = make(spark, corpus).repartition(3)
-    got = collections.defaultdict(list)
-    for r in katz.report(docs).collect():
-        got[r["doc_id"]].append(r)
-    held = lambda i: zlib.crc32(str(i).encode()) % 7 == 2
-    count, pairs, hist, n_docs = collections.Counter(), collections.Counter(), collections.Counter(), 0
-    for i, t, *_ in corpus:
-        if not held(i):
-            s = ["<s>", *words(t), "</s>"]
-            count.update(s[1:])
-            n_docs += 1
-            for a, b in zip(s, s[1:]):
-                pairs[a, b] += 1
-                hist[a] += 1
-    n, v = sum(count.values()), len(count)
-    d = katz.discounts([sum(c == r for c in pairs.values()) for r in range(1, 7)])
-    p1 = lambda x: (count[x] or 1) / (n + 1)
-    d_of = lambda c: (d[c] if c <= 5 else 1) * c
-
-    def back(h):
-        seen = [(b, c) for (a, b), c in pairs.items() if a == h]
+class Katz:
+    """The model by its definition, with dictionaries."""
+
+    def __init__(self, rows, held):
+        self.uni, self.two, self.three = collections.Counter(), collections.Counter(), collections.Counter()
+        self.docs = 0
+        for i, t, *_ in rows:
+            if not held(i):
+                s = ["<s>", *words(t), "</s>"]
+                self.docs += 1
+                self.uni.update(s[1:])
+                self.two.update(zip(s, s[1:]))
+                self.three.update(zip(s, s[1:], s[2:]))
+        self.n, self.v = sum(self.uni.values()), len(self.uni)
+        self.after: dict = collections.defaultdict(dict)
+        for k, c in [*self.two.items(), *self.three.items()]:
+            self.after[k[:-1]][k[-1]] = c
+        self.d = {k: katz.discounts([sum(c == r for c in x.values()) for r in range(1, 7)]) for k, x in ((1, self.two), (2, self.three))}
+
+    def p(self, w, h):
+        if not h:
+            return (self.uni[w] or 1) / (self.n + 1)
+        seen = self.after.get(h)
         if not seen:
-            return 1.0
-        free = 1 - sum(d_of(c) for _, c in seen) / hist[h]
-        return (free if free > 1e-9 else 1 / (hist[h] + 1)) / (1 - sum(p1(b) for b, _ in seen))
+            return self.p(w, h[1:])
+        kept = lambda c: c * (self.d[len(h)][c] if c <= 5 else (c + 1) / (c + 2))
+        if w in seen:
+            return kept(seen[w]) / sum(seen.values())
+        free = 1 - sum(map(kept, seen.values())) / sum(seen.values())
+        return free / (1 - sum(self.p(x, h[1:]) for x in seen)) * self.p(w, h[1:])
+
+    def score(self, text):
+        s = ["<s>", *words(text), "</s>"]
+        return sum(math.log10(self.p(s[i], tuple(s[max(0, i - 2) : i]))) for i in range(1, len(s)))
 
-    for i, t, *_ in corpus:
-        w = words(t)
-        s = ["<s>", *w, "</s>"]
-        total = sum(math.log10(d_of(pairs[a, b]) / hist[a]) if pairs[a, b] else math.log10(back(a) * p1(b)) for a, b in zip(s, s[1:]))
-        base = sum(math.log10((count[x] + 1) / (n + v + 1)) for x in s[1:])
-        for r in got[i]:
-            assert (r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]) == (held(i), len(w) + 1, sum(count[x] > 0 for x in s[1:]), n)
-        assert any(r["base_score"] == pytest.approx(base) and r["score"] == pytest.approx(total) for r in got[i]), i
 
+def crc_held(i):
+    return zlib.crc32(str(i).encode()) % 7 == 2
 
-def test_katz_scores_all_words_alike(spark, corpus):
-    """How many words executors hold changes no score: rarer ones are histories and predictions of their own too."""
-    docs = make(spark, corpus).repartition(3)
+
+@pytest.fixture(scope="module")
+def sentences():
+    """Texts with frequent words and repeated passages, so that counts of all sizes occur; some words only where held out."""
+    rng = random.Random(12)
+    line = ["the " + prose(rng, 12, 30) for _ in range(12)]
+    texts = [" ".join(rng.choice(line) if rng.random() < 0.6 else prose(rng, 9, 60) for _ in range(rng.randint(1, 12))) for _ in range(120)]
+    texts += [None, "", "   ", "the", "never seen before", "THE w1 W2", texts[3], texts[3], "a " * 900]
+    rows = [(i, t) for i, t in enumerate(texts)] + [(i, f"{texts[i - 300]} only{i} here {texts[7]}") for i in range(300, 340) if crc_held(i)]
+    return [*rows, (None, "the w1 w2 w3"), (4, "again w1")]
+
+
+def test_katz_equals_brute_force(spark, sentences):
+    model = Katz(sentences, crc_held)
+    got = collections.defaultdict(list)
+    for r in katz.report(make(spark, sentences).repartition(3)).collect():
+        got[r["doc_id"]].append(r)
+    assert sum(map(len, got.values())) == len(sentences)
+    for i, t in sentences:
+        s = [*words(t), "</s>"]
+        base = sum(math.log10((model.uni[x] + 1) / (model.n + model.v + 1)) for x in s)
+        want = (crc_held(i), len(s), sum(model.uni[x] > 0 for x in s), model.n)
+        assert any(tuple(r)[1:5] == want and r["base_score"] == pytest.approx(base) and r["score"] == pytest.approx(model.score(t)) for r in got[i]), (i, got[i], want, base, model.score(t))
+
+
+def test_katz_is_the_same_however_it_is_dealt(spark, sentences):
+    """Neither the words that executors hold nor the partitions (with them, which words are very frequent) nor the size
+    of blocks changes a score."""
+    docs = make(spark, sentences).repartition(3)
     held = F.coalesce(F.col("doc_id"), F.lit(0)) % 4 == 2
-    whole, few, none = (sorted((r["doc_id"], r["base_score"], r["n_known"], r["score"]) for r in katz.score(docs, held, vocabulary=k).collect()) for k in (1 << 20, 20, 0))
-    for got in (few, none):
-        assert [r[:1] + r[2:3] for r in got] == [r[:1] + r[2:3] for r in whole]
-        assert [r[1] for r in got] == pytest.approx([r[1] for r in whole])
-        assert [r[3] for r in got] == pytest.approx([r[3] for r in whole])
-
-
-def test_katz_is_normalised(spark):
-    """Over all words that training knows, and the unseen class, the probabilities of a history sum to 1."""
-    v = katz.Vocabulary(np.array([5, 9, 7], np.uint64), np.array([4, 3, 6]), 2, 15)
-    rng = np.random.default_rng(0)
-    counts = {0: {0: 1, 1: 2, v.end: 1}, 1: {2: 6}, v.start: {0: 1, 2: 1}}
-    d = katz.discounts([3, 1, 0, 0, 0, 1])
-    sums = np.zeros((katz.CUT + 2, len(v.p)))
-    for h, xs in counts.items():
-        v.history[h] = sum(xs.values())
-        for x, c in xs.items():
-            sums[min(c, katz.CUT + 1) - 1, h] += 1 if c <= katz.CUT else c
-            sums[katz.CUT + 1, h] += v.p[x]
-    logs, _ = katz.backoff(v, sums, d)
-    assert v.p[: v.start].sum() == pytest.approx(1)
-    for h in (0, v.start, 2):
-        xs = counts.get(h, {})
-        total = sum(d[c] * c / v.history[h] for c in xs.values()) + 10 ** logs[h] * sum(v.p[x] for x in range(v.start) if x not in xs)
-        assert total == pytest.approx(1), h
-    assert rng is not None
+    model = Katz(sentences, lambda i: (i or 0) % 4 == 2)
+    want = sorted((i is None, i or 0, round(model.score(t), 6)) for i, t in sentences)
+    for vocabulary, part_tokens in ((1 << 17, 1 << 20), (1 << 17, 300), (5, 300), (0, 300), (0, 1 << 20)):
+        got = katz.score(docs, held, vocabulary=vocabulary, part_tokens=part_tokens).collect()
+        got = sorted((r["doc_id"] is None, r["doc_id"] or 0, round(r["score"], 6)) for r in got)
+        assert [r[:2] for r in got] == [r[:2] for r in want]
+        assert [r[2] for r in got] == pytest.approx([r[2] for r in want], abs=2e-6), (vocabulary, part_tokens)
+
+
+def test_katz_cuts_long_texts_into_blocks(spark, sentences, monkeypatch):
+    monkeypatch.setattr(katz, "SORTED", 50)
+    monkeypatch.setattr(katz, "SORTED_BYTES", 700)
+    model = Katz(sentences, crc_held)
+    got = katz.report(make(spark, sentences)).collect()
+    assert sorted(round(r["score"], 6) for r in got) == pytest.approx(sorted(round(model.score(t), 6) for _, t in sentences))
+
+
+def test_katz_is_normalised(sentences):
+    """Over all words that training knows and one that it doesn't, the probabilities behind every history sum to 1."""
+    model = Katz(sentences, crc_held)
+    assert any(min(x.values()) > 5 for x in model.after.values())  # also where no count is small
+    for h in [*model.after, ("none",), ("w1", "none"), ()]:
+        assert sum(model.p(w, h) for w in [*model.uni, "unseen"]) == pytest.approx(1), h
+
+
+def test_katz_without_training_or_documents(spark):
+    assert katz.report(make(spark, []).limit(0)).count() == 0
+    (r,) = katz.score(make(spark, [(1, "a b")]), F.lit(True)).collect()
+    assert tuple(r) == (1, True, 3, 0, 0, 0.0, 0.0)
 
 
 # 4
