@@ -48,15 +48,10 @@ def repeat_words(hashes: Column) -> Column:
     windows = F.transform(F.slice(hashes, 1, F.greatest(F.size(hashes) - 2, F.lit(0))), lambda x, i: F.xxhash64(x, F.get(hashes, i + 1), F.get(hashes, i + 2)))
 
     def count(w: Column) -> Column:
-        # Up to 2^16 windows, hash and place fit one long, which sorts as a primitive value.
-        low = F.lit(0xFFFF).cast("long")
-        packed = F.sort_array(F.transform(w, lambda x, i: x.bitwiseAND(~0xFFFF).bitwiseOR(i.cast("long"))))
-        same = lambda a, b: F.coalesce(F.shiftrightunsigned(a.bitwiseXOR(b), 16) == 0, F.lit(False))
-        short = let(packed, lambda s: F.sort_array(F.transform(F.filter(s, lambda x, i: same(x, F.get(s, i - 1)) | same(x, F.get(s, i + 1))), lambda x: x.bitwiseAND(low))))
         pairs = F.sort_array(F.transform(w, lambda x, i: F.struct(x.alias("h"), i.cast("long").alias("p"))))
         equal = lambda x, y: F.coalesce(x["h"] == y["h"], F.lit(False))
-        long = let(pairs, lambda s: F.sort_array(F.transform(F.filter(s, lambda x, i: equal(x, F.get(s, i - 1)) | equal(x, F.get(s, i + 1))), lambda x: x["p"])))
-        return F.when(F.size(F.array_distinct(w)) == F.size(w), F.lit(0).cast("long")).when(F.size(w) <= 0x10000, _covered(short)).otherwise(_covered(long))
+        places = let(pairs, lambda s: F.sort_array(F.transform(F.filter(s, lambda x, i: equal(x, F.get(s, i - 1)) | equal(x, F.get(s, i + 1))), lambda x: x["p"])))
+        return F.when(F.size(F.array_distinct(w)) == F.size(w), F.lit(0).cast("long")).otherwise(_covered(places))
 
     return let(windows, count)
 
