@@ -234,7 +234,8 @@ def components(docs: DataFrame, shingle: int = 5, percent: int = 80, permutation
     linked = feats.where("n > 0 and doc_id is not null")
     classes = linked.groupBy("d1", "d2").agg(F.min("doc_id").alias("c"))
     joined = linked.join(classes, ["d1", "d2"])
-    reps = joined.where("doc_id = c").select("c", "n", "sig", "keys").dropDuplicates(["c", "n"])
+    # rows that share an id may differ in text: each class keeps a row of its own, under the same id
+    reps = joined.where("doc_id = c").dropDuplicates(["d1", "d2"]).select("c", "n", "sig", "keys")
     reps = common.stored(reps, "classes")
 
     # 2: buckets of at least two classes
