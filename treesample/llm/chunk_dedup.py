@@ -2,17 +2,17 @@
 
 A gear hash rolls over the bytes of a text (each step doubles the hash and adds a random value of the byte); a
 chunk ends where its low bits vanish, so ends depend on the last few bytes only and insertions shift chunks
-without changing them. Ends that follow another one too closely are dropped, and stretches
-without ends are cut at the smallest hashes of their surroundings. Chunks are compared by digest; a chunk that occurs in several documents is repeated, and
-runs of adjacent repeated chunks of at least ``least_words`` words are reported as repeated spans. A shared
+without changing them. Ends that follow another one too closely are dropped, and stretches without ends are cut at
+the smallest hashes of their surroundings. Chunks are compared by digest; a chunk that occurs in several documents is
+repeated, and runs of adjacent repeated chunks of at least ``least_words`` words are reported as repeated spans. A shared
 passage loses less than one chunk and the hash's window at each end, so ``least_words`` lies below the length
 of passages that must be found.
 
 Digest counts are combined before they are shuffled, and repeated digests are joined back under Spark's skew
 handling, so a chunk that a third of all documents share is no hot spot.
 
-Defined cases: null or empty text has no chunks; repeats inside one document alone are not reported; rows that
-share an id are one document; a null id is left out, as its spans could not be told apart.
+Defined cases: null or empty text has no chunks; repeats inside one document alone are reported on demand (``inside``),
+but never cut out; rows that share an id are one document; the smallest id is the first holder, so there are no ties; a null id is left out, as its spans could not be told apart.
 """
 
 from __future__ import annotations
@@ -101,11 +101,15 @@ def chunks(docs: DataFrame) -> DataFrame:
     return common.map_arrow(rows, run, "doc_id long, k int, start int, stop int, n_words int, digest long")
 
 
-def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
+def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS, inside: bool = False) -> DataFrame:
     """(doc_id, start, stop, n_words, n_chunks, first_doc, is_first): runs of chunks that other documents share,
-    in bytes; first_doc: the smallest id that holds a chunk of the run; is_first: this document is it for all."""
+    in bytes; first_doc: the smallest id that holds a chunk of the run; is_first: this document is it for all.
+    ``inside``: chunks that one document alone repeats count too."""
     every = chunks(docs)
-    shared = every.groupBy("digest").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("digest", "low")
+    again = F.col("low") < F.col("high")
+    if inside:
+        again = again | (F.col("first") < F.col("last"))
+    shared = every.groupBy("digest").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), *([F.min("k").alias("first"), F.max("k").alias("last")] if inside else [])).where(again).select("digest", "low")
     hit = every.join(shared, "digest").select("doc_id", "k", "start", "stop", "n_words", "low").distinct()
     by_doc = Window.partitionBy("doc_id").orderBy("k")
     run = hit.withColumn("run", F.col("k") - F.dense_rank().over(by_doc))
@@ -117,11 +121,12 @@ def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame
 
 def drop_repeats(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
     """``docs`` with repeated spans cut out of their texts, except in the first document that holds them."""
-    spans = repeated_spans(docs, least_words).where("not is_first").groupBy(F.col("doc_id").alias("_cut_doc")).agg(F.sort_array(F.collect_list(F.struct("start", "stop"))).alias("_cuts"))
-    joined = docs.join(spans, docs["doc_id"].cast("long") == spans["_cut_doc"], "left")
+    doc, cuts = common.free_name(docs, "_cut_doc"), common.free_name(docs, "_cuts")
+    spans = repeated_spans(docs, least_words).where("not is_first").groupBy(F.col("doc_id").alias(doc)).agg(F.sort_array(F.collect_list(F.struct("start", "stop"))).alias(cuts))
+    joined = docs.join(spans, docs["doc_id"].cast("long") == spans[doc], "left")
     raw = F.encode("text", "UTF-8")
     # what lies between the end of one cut and the start of the next stays
-    edges = F.concat(F.array(F.struct(F.lit(0).cast("long").alias("start"), F.lit(0).cast("long").alias("stop"))), F.col("_cuts"))
+    edges = F.concat(F.array(F.struct(F.lit(0).cast("long").alias("start"), F.lit(0).cast("long").alias("stop"))), F.col(cuts))
     keep = F.transform(edges, lambda x, i: F.substring(raw, (x["stop"] + 1).cast("int"), (F.coalesce(F.get(edges, i + 1)["start"], F.length(raw)) - x["stop"]).cast("int")))
-    text = F.when(F.col("_cuts").isNull(), F.col("text")).otherwise(F.decode(F.unhex(F.array_join(F.transform(keep, F.hex), "")), "UTF-8"))
+    text = F.when(F.col(cuts).isNull(), F.col("text")).otherwise(F.decode(F.unhex(F.array_join(F.transform(keep, F.hex), "")), "UTF-8"))
     return joined.select(*(text.alias(c) if c == "text" else docs[c] for c in docs.columns))

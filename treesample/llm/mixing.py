@@ -152,10 +152,11 @@ def plan_mix(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), cap: float
 
 def mix(docs: DataFrame, **options) -> DataFrame:
     """The mixed corpus: the rows of ``docs``, each as often as the plan takes it."""
-    plan = plan_mix(docs, **options).where("copies > 0")
-    plan = plan.select(F.col("doc_id").alias("_mix_doc"), F.col("source").alias("_mix_source"), F.col("text_hash").alias("_mix_hash"), F.col("copies").alias("_mix_copies"))
-    same = docs["doc_id"].eqNullSafe(plan["_mix_doc"]) & docs["source"].eqNullSafe(plan["_mix_source"]) & (F.xxhash64(docs["text"]) == plan["_mix_hash"])
-    out = docs.join(plan, same).withColumn("_mix_copy", F.explode(F.sequence(F.lit(1), F.col("_mix_copies"))))
+    plan = plan_mix(docs.select("doc_id", "source", "text"), **options).where("copies > 0")
+    own = {c: common.free_name(docs, f"_mix_{c}") for c in ("doc_id", "source", "text_hash", "copies", "copy")}
+    plan = plan.select(*(F.col(c).alias(own[c]) for c in ("doc_id", "source", "text_hash", "copies")))
+    same = docs["doc_id"].eqNullSafe(plan[own["doc_id"]]) & docs["source"].eqNullSafe(plan[own["source"]]) & (F.xxhash64(docs["text"]) == plan[own["text_hash"]])
+    out = docs.join(plan, same).withColumn(own["copy"], F.explode(F.sequence(F.lit(1), F.col(own["copies"]))))
     return out.select(*(docs[c] for c in docs.columns))
 
 
