@@ -6,6 +6,7 @@ import contextlib
 import uuid
 from collections.abc import Callable
 
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -17,11 +18,46 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Scratch paths that this process has handed out and not yet removed.
+_scratch: list[str] = []
+
+
 def scratch(spark: SparkSession, what: str) -> str:
-    """A new path below the shared folder of the session (``spark.checkpoint.dir``); if none is set, the
-    session's warehouse folder serves, as in tests on one machine."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
-    return f"{base.rstrip('/')}/treesample-{what}-{uuid.uuid4().hex}"
+    """A new path below the shared folder of the session (``spark.checkpoint.dir``). Where none is set, a local
+    session uses its warehouse folder, as in tests; a cluster must name one, for executors share no other."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        base = spark.conf.get("spark.sql.warehouse.dir")
+    _scratch.append(f"{base.rstrip('/')}/treesample-{what}-{uuid.uuid4().hex}")
+    return _scratch[-1]
+
+
+@contextlib.contextmanager
+def scratch_scope(spark: SparkSession):
+    """Removes at its end the scratch tables that were made inside; results must have been read or written by then."""
+    before = len(_scratch)
+    try:
+        yield
+    finally:
+        for path in _scratch[before:]:
+            where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+        del _scratch[before:]
+
+
+def send(spark: SparkSession, value):
+    """Broadcasts an object of this subpackage by value: executors need not have its class on their path."""
+    return spark.sparkContext.broadcast({"pickled": cloudpickle.dumps(value)})
+
+
+def received(sent) -> object:
+    """What ``send`` sent; unpickled once in each worker."""
+    held = sent.value
+    if "value" not in held:
+        held["value"] = cloudpickle.loads(held["pickled"])
+    return held["value"]
 
 
 def stored(df: DataFrame, what: str) -> DataFrame:

@@ -86,12 +86,18 @@ class Index:
         self.gate[(self.keys & np.uint64(0xFFFF)).astype(np.int64)] = True
 
 
-def _pairs(found: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(index into found, index into keys) of all equal values; keys are sorted."""
+def _pairs(found: np.ndarray, keys: np.ndarray, most: int = 1 << 18):
+    """(index into found, index into keys) of all equal values, about ``most`` pairs at a time; keys are sorted."""
     lo, hi = np.searchsorted(keys, found, "left"), np.searchsorted(keys, found, "right")
-    n = hi - lo
-    left = np.repeat(np.arange(len(found)), n)
-    return left, np.arange(len(left)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(lo, n)
+    some = np.flatnonzero(hi > lo)
+    lo, n = lo[some], (hi - lo)[some]
+    total = np.cumsum(n)
+    a = 0
+    while a < len(some):
+        b = max(a + 1, int(np.searchsorted(total, total[a] - n[a] + most, "right")))
+        k = n[a:b]
+        yield np.repeat(some[a:b], k), np.arange(k.sum()) - np.repeat(np.cumsum(k) - k, k) + np.repeat(lo[a:b], k)
+        a = b
 
 
 def find_spans(w: tx.Words, index: Index) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -104,15 +110,13 @@ def find_spans(w: tx.Words, index: Index) -> tuple[np.ndarray, np.ndarray, np.nd
     at = at[index.gate[(g[at] & np.uint64(0xFFFF)).astype(np.int64)]]
     if len(at):
         doc = w.doc_of()
-        a, b = _pairs(g[at], index.keys)
-        for s in range(0, len(a), 1 << 20):
-            out.append(_extend(h, w.ptr, doc, at[a[s : s + (1 << 20)]], index.at[b[s : s + (1 << 20)]], index))
+        for a, b in _pairs(g[at], index.keys):
+            out.append(_extend(h, w.ptr, doc, at[a], index.at[b], index))
     for n, (keys, rows) in index.short.items():
         g = tx.gram_hashes(h, n)
         ok = np.flatnonzero(tx.rows_of(w.ptr, n))
         ok = ok[np.isin(g[ok], keys)]
-        if len(ok):
-            a, b = _pairs(g[ok], keys)
+        for a, b in _pairs(g[ok], keys):
             out.append((ok[a], ok[a] + n, rows[b]))
     if not out:
         z = np.zeros(0, np.int64)
@@ -198,14 +202,14 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, result: str = "con
     for b in range(n_blocks):
         part = bench if n_blocks == 1 else bench.where(F.pmod(F.xxhash64("id", "text"), F.lit(n_blocks)) == b)
         rows = sorted(part.collect(), key=lambda r: (r.id is not None, r.id, r.text))
-        index = spark.sparkContext.broadcast(Index([r.id for r in rows], [r.text for r in rows], window, gram))
+        index = common.send(spark, Index([r.id for r in rows], [r.text for r in rows], window, gram))
         cols = [c for c in df.columns if c != name]
         text_at, prior_at = [c.lower() for c in cols].index(text.lower()), len(cols) if prior else None
         schema = T.StructType([*(df.schema[c] for c in cols), T.StructField(name, RESULT)])
 
         def run(batches, index=index, text_at=text_at, prior_at=prior_at, n=len(cols), names=[*cols, name]):
             for batch in batches:
-                out = _scan(batch, text_at, prior_at, index.value)
+                out = _scan(batch, text_at, prior_at, common.received(index))
                 yield pa.RecordBatch.from_arrays([*batch.columns[:n], out], names=names)
 
         df, prior = common.map_arrow(df, run, schema), True

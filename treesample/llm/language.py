@@ -6,7 +6,9 @@ votes. The machines are trained on the driver on a bounded sample: about ``per_l
 of each language, chosen by a hash of their ids. All documents are classified, on their whole texts.
 
 Defined cases: a text that is null or has no letter is ``und`` with score 0; null labels are not learned; with a
-single learned language every text gets it; with none, every text is ``und``; rows are judged one by one.
+single learned language every text gets it; with none, every text is ``und``; rows are judged one by one, so repeated
+rows and equal texts get equal answers; of families or languages that tie the first by code point is taken; an empty
+table gives no rows.
 """
 
 from __future__ import annotations
@@ -153,13 +155,14 @@ def sample(docs: DataFrame, per_language: int) -> tuple[np.ndarray, list[str]]:
 def identify(docs: DataFrame, learn_from: Column, keep: list[str], per_language: int = 600) -> DataFrame:
     """The columns ``keep`` with lang_pred and score. Learns from the rows where ``learn_from`` holds."""
     x, langs = sample(docs.where(learn_from).select("doc_id", "text", "lang"), per_language)
-    order = np.lexsort((*x.T[:4], langs)) if langs else []
-    shared = docs.sparkSession.sparkContext.broadcast(Model(x[order], [langs[i] for i in order]) if langs else None)
+    # rows come in any order; training sees them in the order of their labels and vectors
+    order = sorted(range(len(langs)), key=lambda i: (langs[i], x[i].tobytes()))
+    shared = common.send(docs.sparkSession, Model(x[order], [langs[i] for i in order]) if langs else None)
     rows = docs.select(*keep, "text")
     schema = T.StructType([*(rows.schema[c] for c in keep), T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
 
     def run(batches, m=len(keep), names=[*keep, "lang_pred", "score"]):
-        model = shared.value
+        model = common.received(shared)
         for batch in batches:
             for lo, hi, data, off in tx.blocks(batch.column(m)):
                 pred, score = np.full(hi - lo, "und", object), np.zeros(hi - lo)
