@@ -70,6 +70,14 @@ def interval_bounded(est, a, b, m, n=None, p: float = 0.95, scale: str = "total"
     return F.struct((_double(est) - half).alias("lo"), _double(est).alias("est"), (_double(est) + half).alias("hi"))
 
 
+def interval_bounded_strata(est, squares, p: float = 0.95) -> Column:
+    """The same for groups drawn independently of each other; squares: the sum of (n * range)^2 / m over the groups."""
+    import math
+
+    half = F.sqrt(F.lit(math.log(2 / (1 - p)) / 2) * _double(squares))
+    return F.struct((_double(est) - half).alias("lo"), _double(est).alias("est"), (_double(est) + half).alias("hi"))
+
+
 def interval_chebyshev(est, var, p: float = 0.95) -> Column:
     half = F.sqrt(_double(var) / (1 - p))
     return F.struct((_double(est) - half).alias("lo"), _double(est).alias("est"), (_double(est) + half).alias("hi"))

@@ -72,10 +72,14 @@ def validate(nodes: DataFrame) -> dict[str, int]:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """The rows, written below the session's shared folder (``spark.checkpoint.dir``, else its warehouse) and read
-    back, which ends their lineage."""
+    """The rows, written below the session's shared folder (``spark.checkpoint.dir``) and read back, which ends their
+    lineage. Where none is set, a local session uses its warehouse folder; a cluster must name one."""
     spark = df.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        base = spark.conf.get("spark.sql.warehouse.dir")
     path = f"{base.rstrip('/')}/treesample-cut-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
@@ -102,14 +106,15 @@ def tree_stats(nodes: DataFrame) -> DataFrame:
     )
 
 
-def label_regions(nodes: DataFrame) -> DataFrame:
-    """Adds region_key, start and stop: within each subtree below the root, nodes are numbered in document order
-    and ``stop`` is the last number inside the node. Regions of one key only can contain each other; the root
-    has no key."""
+def label_regions(nodes: DataFrame, level: int = 1) -> DataFrame:
+    """Adds region_key, start and stop: within each subtree whose root stands at ``level``, nodes are numbered in
+    document order and ``stop`` is the last number inside the node. Regions of one key only can contain each other;
+    nodes above ``level`` have no key and no region. One task numbers a subtree, so choose a level with many."""
     from pyspark.sql import Window
 
-    key = F.get("anc", F.lit(1))
     order = Window.partitionBy("region_key").orderBy("anc")
-    size = nodes.select(F.explode("anc").alias("node_id")).groupBy("node_id").agg(F.count("*").alias("size"))
-    base = nodes.drop("start", "stop").withColumn("region_key", key).withColumn("start", F.row_number().over(order).cast("long"))
-    return base.join(size, "node_id").withColumn("stop", F.col("start") + F.col("size") - 1).drop("size")
+    bare = nodes.drop("start", "stop")
+    inside = bare.where(F.col("level") >= level).withColumn("region_key", F.get("anc", F.lit(level)))
+    size = inside.select(F.explode(F.slice("anc", level + 1, F.size("anc"))).alias("node_id")).groupBy("node_id").agg(F.count("*").alias("size"))
+    placed = inside.withColumn("start", F.row_number().over(order).cast("long")).join(size, "node_id").withColumn("stop", F.col("start") + F.col("size") - 1).drop("size")
+    return placed.unionByName(bare.where(F.col("level") < level), allowMissingColumns=True)

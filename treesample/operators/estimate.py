@@ -1,4 +1,4 @@
-"""Estimates from a sample tree: sizes, sums and averages with variances and intervals, in one lazy plan."""
+"""Estimates from a sample tree: sizes, sums and averages with variances and intervals, in one lazy plan over the sample."""
 
 from __future__ import annotations
 
@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import statistics as S
-from ..plans.pattern import EXISTENTIAL, LINEAR, TwigPattern
+from ..plans.pattern import EXISTENTIAL, LINEAR, TwigPattern, path_regex
 from .match import match_linear, match_regular
 from .sample import SampleTree
 
@@ -33,6 +33,37 @@ def answers(sample: SampleTree, pattern: TwigPattern, value: int | None = None)
     return found.select("spans", v.alias("v"))
 
 
+def approx_matches(sample: SampleTree, pattern: TwigPattern) -> DataFrame:
+    """Answers themselves instead of their number: the answers found in the sample (q0, q1, ...; an existential
+    pattern's output node), the number ``i`` of drawn subtrees each touches, and ``weight``, how many answers of the
+    whole tree it stands for."""
+    one = F.when(F.col("group_root").isNotNull(), 1).otherwise(0)
+    if pattern.kind == LINEAR:
+        found = match_linear(sample.nodes, pattern).select(F.col("node_id").alias(f"q{pattern.output}"), one.alias("i"))
+    else:
+        found = match_regular(sample.nodes, pattern).withColumn("i", F.size(_touched(pattern)))
+        if pattern.kind == EXISTENTIAL:
+            found = found.groupBy(f"q{pattern.output}").agg(F.min("i").alias("i"))
+        else:
+            found = found.select(*(f"q{n.qid}" for n in pattern.nodes), "i")
+    return found.withColumn("weight", S.binomial_ratio(sample.n, sample.m, F.col("i")))
+
+
+def reachable_groups(sample: SampleTree, pattern: TwigPattern) -> list:
+    """The sampled groups below whose label paths a branch of the pattern can end, whatever was drawn."""
+    import re
+
+    gids: set[int] = set()
+    for leaf in pattern.leaves:
+        steps, n = [], leaf
+        while n is not None:
+            steps.insert(0, n)
+            n = pattern.nodes[n.parent] if n.parent is not None else None
+        hit = re.compile(path_regex(steps))
+        gids |= {gid for path, _, gid, _ in sample.plan.decisions if gid is not None and hit.fullmatch(path)}
+    return [g for g in sample.plan.groups if g.gid in gids]
+
+
 def combinations(found: DataFrame) -> DataFrame:
     """(spans, i, y, v, vv): answers and values for each combination of subtrees."""
     return found.groupBy("spans").agg(F.count("*").cast("double").alias("y"), F.sum("v").alias("v")).withColumn("i", F.size("spans"))
@@ -45,27 +76,31 @@ def span_counts(sample: SampleTree, pattern: TwigPattern) -> DataFrame:
 
 def estimate(sample: SampleTree, pattern: TwigPattern, p: float = 0.95, value: int | None = None, pooling: str = "pooled", restrict: bool = False) -> DataFrame:
     """One row: est, its variance (a bound if several spans occur), the three intervals, n, m and whether the sample
-    is large enough for the pattern. With ``value`` the sum of that node's numbers is estimated as well.
+    is large enough for the pattern and its variance is known. With ``value`` the sum of that node's numbers is
+    estimated as well.
 
     pooling='pooled' takes all groups as one population; 'stratified' scales each answer by the groups it touches.
-    restrict: only the groups that the answers touch enter n and m (needs one small extra query)."""
+    Its variance adds those of the groups, so it holds for answers inside one subtree; where the sample has answers
+    over several, variance and intervals are null and ``valid`` is false.
+    restrict: only the groups that the pattern can reach by their label paths enter n and m; the draw has no say."""
     n, m = sample.n, sample.m
     found = combinations(answers(sample, pattern, value))
-    if restrict:
-        gids = {r[0] for r in found.select(F.explode("spans").alias("s")).select("s.gid").distinct().collect()}
-        used = [g for g in sample.plan.groups if g.gid in gids]
-        n, m = sum(g.n for g in used) or n, sum(g.m for g in used) or m
+    if restrict and (used := reachable_groups(sample, pattern)):
+        n, m = sum(g.n for g in used), sum(g.m for g in used)
     if pooling == "stratified":
         weight = F.lit(1.0)
         in_group = lambda gid: F.size(F.filter("spans", lambda s: s["gid"] == gid))
         for g in sample.plan.groups:
             weight = weight * S.binomial_ratio(g.n, g.m, in_group(g.gid))
         total = found.agg(F.coalesce(F.sum(F.col("y") * weight), F.lit(0.0)).alias("est"), F.sum(F.col("v") * weight).alias("est_sum"), F.coalesce(F.sum("y"), F.lit(0.0)).alias("y"))
-        single = found.where("i = 1").select(F.col("spans")[0]["gid"].alias("gid"), "y").groupBy("gid").agg(F.sum("y").alias("y"), F.sum(F.col("y") * F.col("y")).alias("yy"))
+        single = found.where("i = 1").select(F.col("spans")[0]["gid"].alias("gid"), "y").groupBy("gid").agg(F.sum("y").alias("y"), F.sum(F.col("y") * F.col("y")).alias("yy"), F.max("y").alias("hi"))
         groups = sample.groups().select("gid", F.col("n").alias("gn"), F.col("m").alias("gm"))
-        var = single.join(F.broadcast(groups), "gid").agg(F.coalesce(F.sum(S.variance_simple(F.col("gn"), F.col("gm"), F.col("y"), F.col("yy"))), F.lit(0.0)).alias("var"))
-        row = total.withColumn("var", var.scalar())
-        row = row.withColumn("least", F.lit(0.0)).withColumn("most", F.lit(None).cast("double"))
+        each = single.join(F.broadcast(groups), "gid").select(S.variance_simple(F.col("gn"), F.col("gm"), F.col("y"), F.col("yy")).alias("v"), F.pow(F.col("gn") * F.col("hi"), 2).alias("s"), "gm")
+        # a group of which one subtree was drawn has no variance, and so the sum has none
+        var = each.agg(F.when(~F.coalesce(F.max(F.col("v").isNull()), F.lit(False)), F.coalesce(F.sum("v"), F.lit(0.0))).alias("v"), F.coalesce(F.sum(F.col("s") / F.col("gm")), F.lit(0.0)).alias("s"))
+        alone = found.agg((F.coalesce(F.max("i"), F.lit(0)) <= 1).alias("alone"))
+        row = total.withColumn("alone", alone.scalar()).withColumn("var", F.when(F.col("alone"), var.select("v").scalar())).withColumn("squares", F.when(F.col("alone"), var.select("s").scalar()))
+        row = row.withColumn("bounded", S.interval_bounded_strata(F.col("est"), F.col("squares"), p))
     else:
         by = found.groupBy("i").agg(F.sum("y").alias("y"), F.sum(F.col("y") * F.col("y")).alias("yy"), F.sum("v").alias("v"), F.count("*").alias("k"), F.min("y").alias("lo"), F.max("y").alias("hi"))
         ratio = S.binomial_ratio(n, m, F.col("i"))
@@ -81,13 +116,14 @@ def estimate(sample: SampleTree, pattern: TwigPattern, p: float = 0.95, value: i
             F.coalesce(low, F.lit(0.0)).alias("least"),
             F.coalesce(F.max(F.when(one, F.col("hi"))), F.lit(0.0)).alias("most"),
         )
-    valid = m >= pattern.max_span or pattern.kind == LINEAR
+        row = row.withColumn("alone", F.lit(True)).withColumn("bounded", S.interval_bounded(F.col("est"), F.col("least"), F.col("most"), m, n, p))
+    valid = F.lit(m >= pattern.max_span or pattern.kind == LINEAR) & F.col("alone")
     est, v = F.col("est"), F.col("var")
     return row.select(
-        "est", "est_sum", F.try_divide("est_sum", "est").alias("est_avg"), F.col("y").cast("long").alias("y"), F.lit(n).cast("long").alias("n"), F.lit(m).cast("long").alias("m"), F.lit(valid).alias("valid"),
+        "est", "est_sum", F.try_divide("est_sum", "est").alias("est_avg"), F.col("y").cast("long").alias("y"), F.lit(n).cast("long").alias("n"), F.lit(m).cast("long").alias("m"), valid.alias("valid"),
         "var", F.sqrt("var").alias("sd"), F.lit(m > 30).alias("clt_ok"),
         S.interval_normal(est, v, p).alias("normal"), S.interval_chebyshev(est, v, p).alias("chebyshev"),
-        S.interval_bounded(est, F.col("least"), F.col("most"), m, n, p).alias("bounded"),
+        "bounded",
     )
 
 

@@ -1,6 +1,6 @@
 """Baseline: the kernel synopsis. A tag graph with counts for each recursion level, unfolded to label paths by
-multiplying mean child counts, and a table of corrections for the paths it estimates worst. It covers linear
-paths and existential twigs on both axes, not regular twigs."""
+multiplying mean child counts, and a table of corrections for the paths and one-branch patterns it estimates worst. It
+covers linear paths and existential twigs on both axes, not regular twigs."""
 
 from __future__ import annotations
 
@@ -31,11 +31,12 @@ class KernelSynopsis:
     depth: int
     recursion: bool = True
     corrected: dict[str, int] = field(default_factory=dict)
+    branches: dict[tuple[str, str, str], int] = field(default_factory=dict)  # (host path, branch tag, tag) -> true size
     paths: dict[str, tuple[float, float]] = field(default_factory=dict)  # label path -> (cardinality, existence share)
 
     @property
     def size_bytes(self) -> int:
-        return EDGE_BYTES * len(self.edges) + CORRECTION_BYTES * len(self.corrected)
+        return EDGE_BYTES * len(self.edges) + CORRECTION_BYTES * (len(self.corrected) + len(self.branches))
 
 
 def build_kernel(nodes: DataFrame, recursion: bool = True) -> KernelSynopsis:
@@ -86,14 +87,23 @@ def expand(syn: KernelSynopsis, eps: float = 0.01) -> dict[str, tuple[float, flo
     return out
 
 
-def correct(syn: KernelSynopsis, summary: DataFrame, budget_bytes: int, min_gain: float = 0.0) -> KernelSynopsis:
-    """Stores the true sizes of the worst-estimated rooted paths until the budget is used or nothing is gained."""
+def correct(syn: KernelSynopsis, summary: DataFrame, budget_bytes: int, min_gain: float = 0.0, branches: list[tuple] = ()) -> KernelSynopsis:
+    """Stores the true sizes of the worst-estimated rooted paths, and of the worst patterns ``path[b]/c`` with one
+    branch, until the budget is used or nothing is gained. branches: (path, b, c, true size) of all such patterns."""
     truth = {r["label_path"]: r["n"] for r in summary.groupBy("label_path").agg(F.sum("n").alias("n")).collect()}
     room = max(0, (budget_bytes - EDGE_BYTES * len(syn.edges)) // CORRECTION_BYTES)
     error = {p: abs(n - syn.paths.get(p, (0.0, 0.0))[0]) for p, n in truth.items()}
     error |= {p: e for p, (e, _) in syn.paths.items() if p not in truth}
-    worst = sorted((p for p in error if error[p] > min_gain), key=lambda p: (-error[p], p))[:room]
-    out = KernelSynopsis(syn.edges, syn.depth, syn.recursion, {p: truth.get(p, 0) for p in worst})
+    size = {(p, b, c): n for p, b, c, n in branches}
+    for p, b, c in size:
+        branch = Node(0, b, None, "/", False)
+        alone = TwigPattern("", "existential", (branch,))
+        share = _witness(syn, alone, p, branch) if p in syn.paths else 0.0
+        error[p, b, c] = abs(size[p, b, c] - syn.paths.get(f"{p}/{c}", (0.0, 0.0))[0] * share)
+    worst = sorted((p for p in error if error[p] > min_gain), key=lambda p: (-error[p], str(p)))[:room]
+    pairs = {p: size[p] for p in worst if isinstance(p, tuple)}
+    worst = [p for p in worst if isinstance(p, str)]
+    out = KernelSynopsis(syn.edges, syn.depth, syn.recursion, {p: truth.get(p, 0) for p in worst}, pairs)
     out.paths = {p: v for p, v in expand(out).items() if v[0] > 0}
     for p in worst:  # paths that the graph would not reach
         if truth.get(p):
@@ -138,9 +148,18 @@ def estimate_kernel(syn: KernelSynopsis, pattern: TwigPattern) -> float:
         raise UnsupportedPattern("the kernel synopsis does not cover regular twigs")
     steps = pattern.trunk
     whole = re.compile(path_regex(steps))
+    off = [n for n in pattern.nodes if not n.trunk]
+    plain = len(off) == 1 and len(steps) > 1 and off[0].parent == steps[-2].qid and off[0].axis == steps[-1].axis == "/" and not off[0].tests and not steps[-1].tests
     total = 0.0
+    known = set()
+    if plain:  # stored sizes, also of paths that the graph would not reach
+        part = re.compile(path_regex(steps[:-1]))
+        for (host, b, c), n in syn.branches.items():
+            if b == off[0].tag and c == steps[-1].tag and part.fullmatch(host):
+                total += n
+                known.add(f"{host}/{c}")
     for path, (card, _) in syn.paths.items():
-        if not whole.fullmatch(path):
+        if path in known or not whole.fullmatch(path):
             continue
         share = 1.0
         for k, step in enumerate(steps):
@@ -154,13 +173,3 @@ def estimate_kernel(syn: KernelSynopsis, pattern: TwigPattern) -> float:
                     share *= max((_witness(syn, pattern, h, b) for h in hosts), default=0.0)
         total += card * share
     return total
-
-
-def covers(kind: str, axes: str) -> bool:
-    return kind != REGULAR and axes in ("child", "descendant")
-
-
-def modelled_size(syn: KernelSynopsis) -> int:
-    return syn.size_bytes
-
-

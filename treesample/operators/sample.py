@@ -8,8 +8,8 @@ from decimal import Decimal
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..model import path_summary
-from ..plans.descent import INSIDE, KEPT, ROOT, Group, Plan, plan_descent, sample_size
+from ..model import cut, path_summary
+from ..plans.descent import KEPT, ROOT, Group, Plan, plan_descent, sample_size
 
 #: Rows of a driver-made table that are sent to all executors; larger ones are joined by shuffle.
 BROADCAST_ROWS = 1_000_000
@@ -78,19 +78,21 @@ def srswor(roots: DataFrame, groups: list[tuple[int, int, int]], seed: int, pref
         rank = F.row_number().over(Window.partitionBy("gid").orderBy("key", "node_id"))
         return near.withColumn("rank", rank).where(F.col("rank") <= F.col("m")).select("gid", "node_id")
 
-    drawn = pick(table) if table else keyed.select("gid", "node_id").limit(0)
+    # the draw is small and read several times, so it is written once
+    drawn = cut(pick(table)) if table else keyed.select("gid", "node_id").limit(0)
     if any(s < 1.0 for _, _, s in table):
         have = {r["gid"]: r["count"] for r in drawn.groupBy("gid").count().collect()}
         if short := {g for g, m, _ in table if have.get(g, 0) < m}:
-            drawn = pick([(g, m, 1.0 if g in short else s) for g, m, s in table])
+            drawn = cut(pick([(g, m, 1.0 if g in short else s) for g, m, s in table]))
     return drawn
 
 
-def subtree_sample(nodes: DataFrame, f, seed: int = 42, plan: Plan | None = None, prefilter: bool = True, **variants) -> SampleTree:
+def subtree_sample(nodes: DataFrame, f, seed: int = 42, plan: Plan | None = None, prefilter: bool = True, store: bool = True, **variants) -> SampleTree:
     """Keeps a fraction f of the subtrees of each group that is large enough, whole, and everything above them.
 
-    Two scans: one for the path summary, one that marks nodes by their path's decision, draws roots and keeps
-    the nodes whose ancestor at the group's level was drawn. variants: threshold, group_by, rounding."""
+    Three scans: one for the path summary, one that draws roots, and one that keeps the nodes whose ancestor at the
+    group's level was drawn. The sample is written to the shared folder, so estimates read the sample and never the
+    tree; with ``store=False`` it stays a plan over the tree. variants: threshold, group_by, rounding."""
     spark = nodes.sparkSession
     plan = plan or plan_for(nodes, f, **variants)
     marked = nodes.join(small(plan_table(spark, plan), len(plan.decisions)), "label_path")
@@ -98,10 +100,10 @@ def subtree_sample(nodes: DataFrame, f, seed: int = 42, plan: Plan | None = None
     marked = marked.withColumn("group_root", root)
     roots = marked.where(F.col("decision") == ROOT).select("gid", "node_id")
     drawn = srswor(roots, [(g.gid, g.n, g.m) for g in plan.groups], seed, prefilter).select(F.col("node_id").alias("group_root"))
-    inside = marked.where(F.col("decision").isin(ROOT, INSIDE)).join(small(drawn, plan.m), "group_root", "left_semi")
-    cols = [*nodes.columns, "gid", "group_root"]
-    kept = marked.where(F.col("decision") == KEPT).select(*cols)
-    return SampleTree(kept.unionByName(inside.select(*cols)), plan, seed)
+    drawn = small(drawn.withColumn("drawn", F.lit(True)), plan.m)
+    chosen = marked.join(drawn, "group_root", "left").where((F.col("decision") == KEPT) | F.col("drawn"))
+    chosen = chosen.select(*nodes.columns, "gid", "group_root")
+    return SampleTree(cut(chosen) if store else chosen, plan, seed)
 
 
 def bernoulli_sample(nodes: DataFrame, f: float, seed: int = 42, **variants) -> SampleTree:
