@@ -3,14 +3,16 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from decimal import Decimal
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import statistics as S
-from .model import label_regions, path_summary, tree_stats
+from .model import label_regions, nodes_of, path_summary, tree_stats
 from .operators import cluster, estimate, kernel, match, measure
-from .operators.sample import budget_report, fraction_from_budget, group_size_stats, node_sample, plan_for, srswor, subtree_sample
+from .operators.sample import SampleTree, budget_report, fraction_from_budget, group_size_stats, node_sample, plan_for, srswor, subtree_sample
+from .plans.descent import Group, Plan
 from .plans.pattern import parse_twig
 from .sources import markup, relational
 from .sources.relational import read
@@ -52,7 +54,30 @@ union all select 11 * {_U} + conv_id * 1000 + turn, 10 * {_U} + conv_id, role, 2
 VEC = f"""with t as (select 0::bigint as node_id, null::bigint as parent_id, 'space' as tag, 0 as level, '/space' as label_path, null::double as num
 union all select distinct 15 * {_U} + label, 0, 'cluster_' || label, 1, '/space/cluster_' || label, null::double from embeddings
 union all select 14 * {_U} + vec_id, 15 * {_U} + label, 'vec', 2, '/space/cluster_' || label || '/vec', null from embeddings)"""
-SQL_TREES = {"wide": WIDE, "market": MARKET, "users": USERS, "talk": TALK, "vec": VEC}
+DOCS = f"""with x as (select doc_id, coalesce(lang, 'none') as a, coalesce(source, 'none') as b, text from documents),
+l as (select doc_id, a, b, unnest(string_split(text, chr(10))) as line, unnest(range(len(string_split(text, chr(10))))) as i from x),
+t as (select 'library' as tag, 0 as level, '/library' as label_path, 0 as rec, null::varchar as value, null::double as num, 1::bigint as n
+union all select a, 1, '/library/' || a, 0, null, null, 1 from (select distinct a from x)
+union all select b, 2, '/library/' || a || '/' || b, (a = b)::int, null, null, 1 from (select distinct a, b from x)
+union all select 'doc', 3, '/library/' || a || '/' || b || '/doc', (a = b)::int, null, null, 1 from x
+union all select 'line', 4, '/library/' || a || '/' || b || '/doc/line', (a = b)::int, null, len(line), 1 from l where line <> '')"""
+# Markup: a walk over the tokens of all pages at once, with the open elements as lists.
+_VOID = "('area', 'base', 'br', 'col', 'embed', 'hr', 'img', 'input', 'link', 'meta', 'source', 'track', 'wbr')"
+_SHUT = "list_position(list_reverse(w.tags[3:]), case when k.x = '</>' then w.tags[-1] else k.name end)"
+PAGES = rf"""with recursive html as (select page_id, regexp_replace(regexp_replace(coalesce(html, ''), '(?s)<!--.*?(?:-->|$)|<[!?][^>]*>', '', 'g'), '(?is)(<(?:script|style)\b[^>]*>).*?(?:</(?:script|style)\s*>|$)', '\1</>', 'g') as h from pages where page_id is not null),
+raw as (select page_id, regexp_extract_all(h, '</?[A-Za-z_][\w:.-]*(?:"[^"]*"|''[^'']*''|[^>"''])*>|</>') as toks from html),
+tok as (select page_id, i, toks[i] as x, toks[i] like '</%' as shut, lower(regexp_extract(toks[i], '^</?([A-Za-z_][\w:.-]*)', 1)) as name from (select page_id, toks, unnest(range(1, len(toks) + 1)) as i from raw)),
+walk as (select page_id, 0::bigint as i, 0::bigint as place, ['site', 'page'] as tags, [-1, page_id * 1000000] as anc, null::varchar as name, null::varchar[] as own, null::bigint[] as chain from html
+union all select w.page_id, k.i, w.place + (not k.shut)::int,
+  case when k.shut and {_SHUT} > 0 then w.tags[: len(w.tags) - {_SHUT}] when k.shut or k.name in {_VOID} then w.tags else list_append(w.tags, k.name) end,
+  case when k.shut and {_SHUT} > 0 then w.anc[: len(w.anc) - {_SHUT}] when k.shut or k.name in {_VOID} then w.anc else list_append(w.anc, w.page_id * 1000000 + w.place + 1) end,
+  case when not k.shut then k.name end, case when not k.shut then list_append(w.tags, k.name) end, case when not k.shut then list_append(w.anc, w.page_id * 1000000 + w.place + 1) end
+  from walk w join tok k on k.page_id = w.page_id and k.i = w.i + 1),
+t as (select *, list_max([len(list_filter(own, lambda y: y = x)) for x in own]) - 1 as rec_level from (select chain[-1] as node_id, chain[-2] as parent_id, name as tag, len(own) - 1 as level, '/' || array_to_string(own, '/') as label_path, null::double as num, own, chain from walk where name is not null
+union all select page_id * 1000000, -1, 'page', 1, '/site/page', null, ['site', 'page'], [-1, page_id * 1000000] from html union all select -1, null, 'site', 0, '/site', null, ['site'], [-1]))"""
+PAGES_LIGHT = PAGES.replace("t as (select *, list_max", "deep as (select *, list_max") + ",\nt as (select * from deep where level <= 12)"
+SQL_TREES = {"wide": WIDE, "market": MARKET, "users": USERS, "talk": TALK, "vec": VEC, "pages": PAGES, "pages_light": PAGES_LIGHT}
+_RECURSION = "case when max(rec) = 0 then 'free' when max(rec) <= 2 then 'light' else 'substantial' end"
 
 
 def tree(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -77,10 +102,12 @@ def query(name: str, sql: str | None = None):
 def _register_trees() -> None:
     for name in TREES:
         base = SQL_TREES.get(name)
-        if base:
+        if name in ("pages", "pages_light"):
+            query(f"tree_{name}", f"{base} select node_id, parent_id, tag, level::int as level, label_path, rec_level::int as rec_level from t")(lambda s, d, n=name: tree(s, d, n).select("node_id", "parent_id", "tag", "level", "label_path", "rec_level"))
+        elif base:
             query(f"tree_{name}", f"{base} select node_id, parent_id, tag, level::int as level, label_path, num from t")(lambda s, d, n=name: tree(s, d, n).select("node_id", "parent_id", "tag", "level", "label_path", "num"))
-        else:
-            query(f"tree_{name}")(lambda s, d, n=name: tree(s, d, n).select("node_id", "parent_id", "tag", "level", "label_path", "rec_level"))
+        else:  # its ids are hashes of Spark's
+            query(f"tree_{name}", f"{DOCS} select tag, level::int as level, label_path, rec::int as rec_level, num from t")(lambda s, d, n=name: tree(s, d, n).select("tag", "level", "label_path", "rec_level", "num"))
         if name == "docs":
             sql = """with x as (select coalesce(lang, 'none') as a, coalesce(source, 'none') as b, text from documents),
 l as (select a, b, unnest(string_split(text, chr(10))) as line from x)
@@ -92,14 +119,15 @@ union all select '/library/' || a || '/' || b || '/doc/line', 4, 'line', count(*
         else:
             sql = base and f"{base} select label_path, level::int as level, tag, count(*) as n from t group by all"
         query(f"path_summary_{name}", sql)(lambda s, d, n=name: path_summary(tree(s, d, n)).groupBy("label_path", "level", "tag").agg(F.sum("n").alias("n")))
-        sql = base and f"{base} select count(*) as nodes, max(level)::bigint + 1 as depth, count(distinct label_path) as paths, count(distinct tag) as tags, 0::bigint as max_rec_level, 'free' as recursion from t"
+        rec = "(select *, rec_level as rec from t)" if "pages" in name else "t" if name == "docs" else "(select *, 0 as rec from t)"
+        sql = f"{base or DOCS} select count(*) as nodes, max(level)::bigint + 1 as depth, count(distinct label_path) as paths, count(distinct tag) as tags, max(rec)::bigint as max_rec_level, {_RECURSION} as recursion from {rec}"
         query(f"tree_stats_{name}", sql)(lambda s, d, n=name: tree_stats(tree(s, d, n)).select("nodes", "depth", "paths", "tags", "max_rec_level", "recursion"))
 
 
 _register_trees()
 
 
-@query("rec_level_pages")
+@query("rec_level_pages", f"{PAGES} select rec_level::int as rec_level, count(*) as n, max(level)::int as deepest from t group by 1")
 def rec_level_pages(spark: SparkSession, d: str) -> DataFrame:
     return tree(spark, d, "pages").groupBy("rec_level").agg(F.count("*").alias("n"), F.max("level").alias("deepest"))
 
@@ -170,13 +198,13 @@ def rt_by_paths(spark: SparkSession, d: str) -> DataFrame:
 
 @query("rt_regions", ORACLE["rt_ad"])
 def rt_regions(spark: SparkSession, d: str) -> DataFrame:
-    t = label_regions(tree(spark, d, "market").where("level >= 3").withColumn("anc", F.slice("anc", 3, 10)))
+    t = label_regions(tree(spark, d, "market"), level=3)
     return match.match_regular(t, parse_twig("//customer[.//line_R][.//line_N]"), strategy="region").agg(F.count("*").alias("answer"))
 
 
 @query("rt_stack", ORACLE["rt_ad"])
 def rt_stack(spark: SparkSession, d: str) -> DataFrame:
-    t = label_regions(tree(spark, d, "market").where("level >= 3").withColumn("anc", F.slice("anc", 3, 10)))
+    t = label_regions(tree(spark, d, "market"), level=3)
     return match.match_regular(t, parse_twig("//customer[.//line_R][.//line_N]"), strategy="stack").agg(F.count("*").alias("answer"))
 
 
@@ -190,7 +218,16 @@ def rt_avg(spark: SparkSession, d: str) -> DataFrame:
     return match.count_regular(tree(spark, d, "wide"), parse_twig("//order[line_R][line_N]"), value=1).select(F.round(F.col("total") / F.col("answer"), 6).alias("average"))
 
 
-@query("lp_pages")
+_WAYS = "list_sum([len(list_filter(own[: j - 1], lambda x: x = '{a}')) for j in range(1, len(own)) if own[j] = '{b}'])"
+
+
+@query(
+    "lp_pages",
+    f"""{PAGES}, a as (select '//b/p' as pattern, count(*)::bigint as n, count(*)::bigint as e from t where tag = 'p' and own[-2] = 'b'
+union all select '//p//p', count(*) filter (list_contains(own[:-2], 'p')), coalesce(sum(len(list_filter(own[:-2], lambda x: x = 'p'))), 0)::bigint from t where tag = 'p'
+union all select '//article//b//br', count(*) filter ({_WAYS.format(a="article", b="b")} > 0), coalesce(sum({_WAYS.format(a="article", b="b")}), 0)::bigint from t where tag = 'br')
+select pattern, 'nodes' as counted, n as answer from a union all select pattern, 'embeddings', e from a""",
+)
 def lp_pages(spark: SparkSession, d: str) -> DataFrame:
     """Nodes and embeddings of paths on recursive markup, from the path summary."""
     summary = path_summary(tree(spark, d, "pages"))
@@ -202,7 +239,14 @@ def lp_pages(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-@query("rt_pages")
+@query(
+    "rt_pages",
+    f"""{PAGES}, c as (select parent_id as id, count(*) filter (tag = 'br') as br, count(*) filter (tag = 'p') as p from t group by 1),
+u as (select unnest(chain[:-2]) as id, tag from t where tag in ('br', 'p', 'a')), e as (select id, count(*) filter (tag = 'br') as br, count(*) filter (tag = 'p') as p, count(*) filter (tag = 'a') as a from u group by 1)
+select '//b[br][p]' as pattern, coalesce(sum(br * p), 0)::bigint as answer from t join c on id = node_id where tag = 'b'
+union all select '//p[.//br][.//p]', coalesce(sum(br * p), 0)::bigint from t join e on id = node_id where tag = 'p'
+union all select '//body[.//a][.//p]', coalesce(sum(a * p), 0)::bigint from t join e on id = node_id where tag = 'body'""",
+)
 def rt_pages(spark: SparkSession, d: str) -> DataFrame:
     t, out = tree(spark, d, "pages"), None
     for p in ("//b[br][p]", "//p[.//br][.//p]", "//body[.//a][.//p]"):
@@ -257,12 +301,16 @@ def plan_market_04pct(spark: SparkSession, d: str) -> DataFrame:
     return _plan(spark, d, "market", "0.004")
 
 
-@query("plan_by_label_path")
+@query("plan_by_label_path", f"{PAGES}, s as (select label_path as key, level::int as level, count(*) as n from t group by 1, 2) select key, level, n, floor(n * 0.1)::bigint as m from s where n >= 10 and not exists (select 1 from s q where q.n >= 10 and starts_with(s.key, q.key || '/'))")
 def plan_by_label_path(spark: SparkSession, d: str) -> DataFrame:
     return _plan(spark, d, "pages", "0.1", group_by="label_path")
 
 
-@query("plan_by_tag")
+@query(
+    "plan_by_tag",
+    f"""{PAGES}, g as (select tag from t group by 1 having count(*) >= 10), r as (select tag as key, min(level)::int as level, count(*) as n from t where tag in (from g) and not exists (select 1 from (select unnest(own[:-2]) as x) where x in (from g)) group by 1)
+select key, level, n, greatest(1, floor(n * 0.1))::bigint as m from r""",
+)
 def plan_by_tag(spark: SparkSession, d: str) -> DataFrame:
     return _plan(spark, d, "pages", "0.1", group_by="tag")
 
@@ -274,17 +322,25 @@ def srswor_orders(spark: SparkSession, d: str) -> DataFrame:
     return srswor(roots, [(0, n, max(1, n // 100))], SEED).select("node_id")
 
 
-@query("sample_wide_10pct", f"{WIDE_10} select node_id, tag from t where node_id in (select node_id from d) or parent_id in (select node_id from d) or level = 0")
+# The nodes of a sample whose groups stand at level 1, by joins.
+_CUT = "c as (select t.* from t semi join d on t.node_id = d.node_id union all select t.* from t semi join d on t.parent_id = d.node_id union all select * from t where level = 0)"
+
+
+@query("sample_wide_10pct", f"{WIDE_10}, {_CUT} select node_id, tag from c")
 def sample_wide(spark: SparkSession, d: str) -> DataFrame:
     return subtree_sample(tree(spark, d, "wide"), "0.1", SEED).nodes.select("node_id", "tag")
 
 
-@query("sample_users_10pct", f"{_sampled(USERS, [('user', 'level = 1')], '0.1')} select node_id, tag from t where node_id in (select node_id from d) or parent_id in (select node_id from d) or level = 0")
+@query("sample_users_10pct", f"{_sampled(USERS, [('user', 'level = 1')], '0.1')}, {_CUT} select node_id, tag from c")
 def sample_users(spark: SparkSession, d: str) -> DataFrame:
     return subtree_sample(tree(spark, d, "users"), "0.1", SEED).nodes.select("node_id", "tag")
 
 
-@query("sample_pages_10pct")
+@query(
+    "sample_pages_10pct",
+    f"""{_sampled(PAGES, [('page', 'level = 1')], '0.1')}, c as (select t.* from t semi join d on t.chain[2] = d.node_id)
+select count(*) + 1 as nodes, 1::bigint as kept_nodes, count(*) as drawn_nodes, (count(*) + 1) * 16 as model_bytes, null::double as budget_nodes, null::double as budget_error from c""",
+)
 def sample_pages(spark: SparkSession, d: str) -> DataFrame:
     return budget_report(subtree_sample(tree(spark, d, "pages"), "0.1", SEED))
 
@@ -300,7 +356,7 @@ def group_sizes(spark: SparkSession, d: str) -> DataFrame:
     return group_size_stats(t, plan_for(t, "0.1")).select("key", "n", F.round("mean", 9).alias("mean"), "least", "most")
 
 
-@query("size_report", f"{WIDE_10} select count(*) as nodes, 1::bigint as kept_nodes, count(*) * 16 as model_bytes from t where node_id in (select node_id from d) or parent_id in (select node_id from d) or level = 0")
+@query("size_report", f"{WIDE_10}, {_CUT} select count(*) as nodes, 1::bigint as kept_nodes, count(*) * 16 as model_bytes from c")
 def size_report(spark: SparkSession, d: str) -> DataFrame:
     return budget_report(subtree_sample(tree(spark, d, "wide"), "0.1", SEED)).select("nodes", "kept_nodes", "model_bytes")
 
@@ -318,8 +374,24 @@ _VAR = f"{_Y1}, e as (select y, n, m, y * n / m as est, v * n / m as est_sum, hi
 _TWIG = "//order[line_R][line_N]"
 
 
+_SAMPLES: dict[tuple, SampleTree] = {}
+
+
+def sampled(spark: SparkSession, d: str, name: str = "wide", f: str = "0.1") -> SampleTree:
+    """The stored sample of a tree: drawn once in a session, as a synopsis is, and used by all estimates on it."""
+    key = (spark.sparkContext.applicationId, d, name, f)
+    if key in _SAMPLES:
+        try:
+            _SAMPLES[key].nodes.limit(1).collect()
+            return _SAMPLES[key]
+        except Exception:  # its files were removed meanwhile
+            del _SAMPLES[key]
+    _SAMPLES[key] = subtree_sample(tree(spark, d, name), f, SEED)
+    return _SAMPLES[key]
+
+
 def _estimated(spark: SparkSession, d: str, name: str = "wide", text: str = _TWIG, kind: str | None = None, f: str = "0.1", **more) -> DataFrame:
-    return estimate.estimate(subtree_sample(tree(spark, d, name), f, SEED), parse_twig(text, kind), **more)
+    return estimate.estimate(sampled(spark, d, name, f), parse_twig(text, kind), **more)
 
 
 _r = lambda c, a=None: F.round(c, 6).alias(a or c)
@@ -342,12 +414,12 @@ def est_et(spark: SparkSession, d: str) -> DataFrame:
 
 @query("est_by_span", f"{_Y1} select 1::int as i, y::bigint as y from s where y > 0")
 def est_by_span(spark: SparkSession, d: str) -> DataFrame:
-    return estimate.span_counts(subtree_sample(tree(spark, d, "wide"), "0.1", SEED), parse_twig(_TWIG))
+    return estimate.span_counts(sampled(spark, d), parse_twig(_TWIG))
 
 
 @query("est_simple", f"{_VAR} select round(est, 6) as est, round(var, 4) as var from e")
 def est_simple(spark: SparkSession, d: str) -> DataFrame:
-    return estimate.estimate_simple(subtree_sample(tree(spark, d, "wide"), "0.1", SEED), parse_twig(_TWIG)).select(_r("est"), F.round("var", 4).alias("var"))
+    return estimate.estimate_simple(sampled(spark, d), parse_twig(_TWIG)).select(_r("est"), F.round("var", 4).alias("var"))
 
 
 @query("est_sum_avg", f"{_VAR} select round(est_sum, 4) as est_sum, round(est_sum / est, 6) as est_avg from e")
@@ -360,7 +432,11 @@ def est_stratified(spark: SparkSession, d: str) -> DataFrame:
     return _estimated(spark, d, pooling="stratified").select(_r("est"))
 
 
-@query("est_restricted")
+@query(
+    "est_restricted",
+    f"""{WIDE_10}, {_KIDS}, o as (select max(n)::double as n, max(m)::double as m from ranked where g = 'order'), y as (select r * n as y from k semi join d on k.parent_id = d.node_id), s as (select coalesce(sum(y), 0)::double as y, coalesce(sum(y * y), 0)::double as yy from y)
+select n::bigint as n, m::bigint as m, round(y * n / m, 6) as est, round(sqrt(case when n <= m then 0 else n * n * greatest((yy - y * y / m) / (m - 1), 0) / m * (1 - m / n) end), 6) as sd from s, o""",
+)
 def est_restricted(spark: SparkSession, d: str) -> DataFrame:
     return _estimated(spark, d, restrict=True).select("n", "m", _r("est"), _r("sd"))
 
@@ -386,6 +462,32 @@ def est_cross_stratified(spark: SparkSession, d: str) -> DataFrame:
     return _estimated(spark, d, "market", "//nation[customer][supplier]", f="0.03", pooling="stratified").select(_r("est"))
 
 
+# Both spans at once: a customer and a supplier, or a customer's order beside a supplier, in two drawn subtrees.
+_SPANS = f"""{_CROSS.replace("s as (select coalesce(sum(c * s)", "s0 as (select coalesce(sum(c * s)")}, o as (select parent_id as cust, count(*)::double as k from t where tag = 'order' group by 1),
+pc as (select t.parent_id, t.node_id, coalesce(k, 0) as k from t join d using (node_id) left join o on o.cust = t.node_id where tag = 'customer'), ps as (select t.parent_id, t.node_id from t join d using (node_id) where tag = 'supplier'),
+y as (select pc.node_id as a, ps.node_id as b, k as y from pc join ps using (parent_id) where k > 0), s as (select coalesce(sum(y), 0)::double as y, coalesce(sum(y * y), 0)::double as yy from y),
+e as (select y, yy, n::double as n, m::double as m, n * (n - 1) / 2.0 as cn, m * (m - 1) / 2.0 as cm from s, nm)"""
+
+
+@query("est_approx_matches", f"{WIDE_10} select a.parent_id as q0, a.node_id as q1, b.node_id as q2, 1::int as i, round(n::double / m, 6) as weight from t a join t b on a.parent_id = b.parent_id semi join d on a.parent_id = d.node_id cross join nm where a.tag = 'line_R' and b.tag = 'line_N'")
+def est_approx_matches(spark: SparkSession, d: str) -> DataFrame:
+    """The answers found in the sample, each with the number of answers it stands for."""
+    return estimate.approx_matches(sampled(spark, d), parse_twig(_TWIG)).withColumn("weight", F.round("weight", 6))
+
+
+@query(
+    "est_mixed_spans",
+    f"""{WIDE_10}, k as (select t.node_id, p.node_id as top, t.tag from t join d on t.parent_id = d.node_id join t p on p.node_id = t.parent_id), a as (select top, count(*)::double as x from k where tag = 'line_R' group by 1), b as (select top, count(*)::double as x from k where tag = 'line_A' group by 1),
+w as (select coalesce(sum(a.x * b.x), 0) as y from a join b using (top)), f as (select (select coalesce(sum(x), 0) from a) * (select coalesce(sum(x), 0) from b) as y)
+select 1::int as i, w.y::bigint as y, round(w.y * n / m, 4) as est from w, nm union all select 2, (f.y - w.y)::bigint, round((f.y - w.y) * n * (n - 1) / (m::double * (m - 1)), 4) from w, f, nm""",
+)
+def est_mixed_spans(spark: SparkSession, d: str) -> DataFrame:
+    """Answers below the root that lie in one drawn subtree, and in two, with what each kind adds to the estimate."""
+    s = sampled(spark, d)
+    by = estimate.span_counts(s, parse_twig("/shop[.//line_R][.//line_A]"))
+    return by.select("i", "y", F.round(F.col("y") * S.binomial_ratio(s.n, s.m, F.col("i")), 4).alias("est"))
+
+
 @query("naive_est_rt")
 def naive_est_rt(spark: SparkSession, d: str) -> DataFrame:
     drawn, sizes = node_sample(tree(spark, d, "wide"), "0.1", SEED)
@@ -418,10 +520,10 @@ def confidence_of(spark: SparkSession, d: str) -> DataFrame:
     return _estimated(spark, d).select(F.round(S.confidence_chebyshev(F.lit(1000.0), F.col("var")), 6).alias("confidence"))
 
 
-@query("var_bound")
+@query("var_bound", f"{_SPANS} select y::bigint as y, round(y * n * (n - 1) / (m * (m - 1)), 6) as est, round(sqrt(case when cn <= cm then 0 else cn * cn * greatest((yy - y * y / cm) / (cm - 1), 0) / cm * (1 - cm / cn) end), 4) as sd, m >= 2 as valid from e")
 def var_bound(spark: SparkSession, d: str) -> DataFrame:
     """The bound over all spans of a pattern whose branches may lie in several subtrees."""
-    return _estimated(spark, d, "market", "//nation[customer/order][supplier]", f="0.03").select("y", _r("est"), _r("sd"), "valid")
+    return _estimated(spark, d, "market", "//nation[customer/order][supplier]", f="0.03").select("y", _r("est"), F.round("sd", 4).alias("sd"), "valid")
 
 
 # Baselines
@@ -572,7 +674,7 @@ def around_semi(spark: SparkSession, d: str) -> DataFrame:
     return match.match_existential(tree(spark, d, "wide"), parse_twig("//order[line_R]", "existential")).select("node_id")
 
 
-@query("around_anti", f"{WIDE} select node_id from t where tag = 'order' and node_id not in (select parent_id from t where tag like 'line%')")
+@query("around_anti", f"{WIDE} select node_id from t anti join (select distinct parent_id from t where tag like 'line%') x on x.parent_id = t.node_id where tag = 'order'")
 def around_anti(spark: SparkSession, d: str) -> DataFrame:
     t = tree(spark, d, "wide")
     return t.where("tag = 'order'").join(t.where("level = 2").select(F.col("parent_id").alias("node_id")), "node_id", "left_anti").select("node_id")
@@ -629,6 +731,23 @@ def around_topk(spark: SparkSession, d: str) -> DataFrame:
     return tree(spark, d, "wide").where("tag = 'order'").select("node_id", "num").orderBy(F.desc("num"), "node_id").limit(20)
 
 
+@query("around_cube", f"{WIDE} select level::int as level, tag, count(*) as n from t group by cube (level, tag)")
+def around_cube(spark: SparkSession, d: str) -> DataFrame:
+    return tree(spark, d, "wide").cube("level", "tag").agg(F.count("*").alias("n"))
+
+
+@query("around_grouping_sets", f"{WIDE} select level::int as level, tag, count(*) as n from t group by grouping sets ((level), (tag))")
+def around_grouping_sets(spark: SparkSession, d: str) -> DataFrame:
+    return tree(spark, d, "wide").groupingSets([["level"], ["tag"]], "level", "tag").agg(F.count("*").alias("n")).select("level", "tag", "n")
+
+
+@query("around_unpivot", f"{WIDE} select parent_id as node_id, tag, count(*) as n from t where level = 2 group by 1, 2")
+def around_unpivot(spark: SparkSession, d: str) -> DataFrame:
+    """Counts of children as columns, turned back into rows."""
+    wide = tree(spark, d, "wide").where("level = 2").groupBy(F.col("parent_id").alias("node_id")).pivot("tag", ["line_A", "line_N", "line_R"]).count()
+    return wide.unpivot("node_id", ["line_A", "line_N", "line_R"], "tag", "n").where("n is not null")
+
+
 @query("around_approx")
 def around_approx(spark: SparkSession, d: str) -> DataFrame:
     return tree(spark, d, "wide").groupBy("tag").agg(F.approx_count_distinct("node_id").alias("nodes"), F.percentile_approx("num", [0.1, 0.5, 0.9]).alias("quantiles"))
@@ -659,7 +778,13 @@ def around_ordered(spark: SparkSession, d: str) -> DataFrame:
     return match.match_ordered(label_regions(tree(spark, d, "wide")), parse_twig("//order[line_R][line_N]")).agg(F.count("*").alias("answer"))
 
 
-@query("dataset_statistics")
+_STATS = " union all ".join(
+    f"select * from ({SQL_TREES[n]} select '{n}' as dataset, count(*) as nodes, count(*) as elements, max(level)::bigint + 1 as depth, count(distinct label_path) as paths, count(distinct tag) as tags, max(rec)::bigint as max_rec_level, {_RECURSION} as recursion, sum(2 * len(tag) + 5)::bigint as text_bytes from (select *, {'rec_level' if 'pages' in n else '0'} as rec from t))"
+    for n in ("wide", "market", "pages_light", "pages")
+)
+
+
+@query("dataset_statistics", _STATS)
 def dataset_statistics(spark: SparkSession, d: str) -> DataFrame:
     """Size, depth and recursion of the trees that stand for the three datasets."""
     out = None
@@ -678,9 +803,56 @@ def error_by_depth(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(list(cluster.error_by_depth(syn, rows).items()), "depth int, mean_error double")
 
 
+_ENDS = [("normal", "1.959963984540054 * sqrt(var)"), ("chebyshev", "sqrt(var / 0.05)"), ("bounded", "hi * sqrt(ln(2 / 0.05) / (2 * m)) * n")]
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``//order[line_R][line_N]`` at a fraction of 10%, with its variance and three intervals."""
-    return _estimated(spark, sf_dir)
+    """``//order[line_R][line_N]`` at a fraction of 10%, with its variance and the ends of three intervals."""
+    ends = [F.round(F.col(f"{k}.{e}"), 4).alias(f"{k}_{e}") for k, _ in _ENDS for e in ("lo", "hi")]
+    return _estimated(spark, sf_dir).select("y", "n", "m", "valid", _r("est"), F.round("var", 4).alias("var"), *ends)
+
+
+query("flagship", f"{_VAR} select y::bigint as y, n::bigint as n, m::bigint as m, m >= 2 as valid, round(est, 6) as est, round(var, 4) as var, {', '.join(f'round(est {sign} {half}, 4) as {k}_{e}' for k, half in _ENDS for sign, e in (('-', 'lo'), ('+', 'hi')))} from e")(flagship)
+
+
+# The worked examples, as trees of their own
+
+
+def _example(spark: SparkSession, edges: list[tuple]) -> DataFrame:
+    """edges: (id, parent, tag)"""
+    up, tag = {i: p for i, p, _ in edges}, {i: t for i, _, t in edges}
+    rows = []
+    for i in up:
+        chain = [i]
+        while up[chain[0]] is not None:
+            chain.insert(0, up[chain[0]])
+        rows.append((i, tag[i], chain, [tag[c] for c in chain]))
+    return nodes_of(spark.createDataFrame(rows, "node_id long, tag string, anc array<long>, anc_tags array<string>"))
+
+
+@query("example_auction", "select 24::bigint as regular, 6::bigint as existential")
+def example_auction(spark: SparkSession, d: str) -> DataFrame:
+    """One auction with 4 bidders and 6 items."""
+    t = _example(spark, [(0, None, "site"), (1, 0, "auction"), *((10 + i, 1, "bidder") for i in range(4)), *((20 + i, 1, "item") for i in range(6))])
+    size = lambda text, kind: match.true_size(t, parse_twig(text, kind)).select("answer").scalar()
+    return spark.range(1).select(size("//auction[bidder][item]", "regular").alias("regular"), size("//auction[bidder]/item", "existential").alias("existential"))
+
+
+@query("example_unbiased", "select * from (values (4.5::double), (1.5), (0)) x(est)")
+def example_unbiased(spark: SparkSession, d: str) -> DataFrame:
+    """Three subtrees of which two are drawn: the estimates of all draws, whose mean is the true size 2."""
+    t = _example(spark, [(0, None, "a"), (1, 0, "b"), (2, 0, "b"), (3, 0, "b"), (4, 1, "c"), (5, 1, "d"), (6, 2, "d")])
+    plan = Plan(Decimal(1), (Group(0, "b", 1, 3, 2, ("/a/b",)),), ())
+    out = None
+    for left in (1, 2, 3):
+        drawn = t.withColumn("group_root", F.get("anc", F.lit(1))).where(~F.coalesce(F.col("group_root") == left, F.lit(False))).withColumn("gid", F.when(F.col("level") > 0, 0).cast("int"))
+        row = estimate.estimate(SampleTree(drawn, plan, 0), parse_twig("//a[.//c][.//d]")).select("est")
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
-query("flagship")(flagship)
+@query("example_loop", "select false as before, true as after")
+def example_loop(spark: SparkSession, d: str) -> DataFrame:
+    """Merging clusters of a recursive tag makes a cycle where the stable summary has none."""
+    stable = cluster.build_stable(_example(spark, [(0, None, "r"), (1, 0, "a"), (2, 1, "b"), (3, 2, "a"), (4, 3, "b"), (5, 0, "a")]))
+    return spark.createDataFrame([(cluster.has_cycle(stable), cluster.has_cycle(cluster.compress(stable, 0)))], "before boolean, after boolean")
