@@ -46,36 +46,38 @@ def gear(data: np.ndarray) -> np.ndarray:
 
 
 def chunk_ends(data: np.ndarray, off: np.ndarray) -> np.ndarray:
-    """Ends (exclusive, ascending) of the chunks of a block of texts; no chunk crosses texts."""
+    """Ends (exclusive, ascending) of the chunks of a block of texts; no chunk crosses texts, and none depends on
+    another text of the block."""
     h = gear(data)
     cut = np.flatnonzero((h >> np.uint32(16)) & np.uint32((1 << BITS) - 1) == 0) + 1
     edge = off[1:][np.diff(off) > 0]
-    # an end needs LEAST bytes without another candidate before it, and the start of its text
     begin = off[np.searchsorted(off, cut - 1, "right") - 1]
+    whole = cut - begin >= 1 << DOUBLINGS  # the hash saw bytes of this text only
+    cut, begin = cut[whole], begin[whole]
+    # an end needs LEAST bytes without another candidate before it, and the start of its text
     before = np.concatenate([[-GREATEST], cut[:-1]])
     cut = cut[cut - np.maximum(begin, before) >= LEAST]
     ends = np.union1d(cut, edge)
     starts = np.concatenate([[0], ends[:-1]]) if len(ends) else ends
-    if (ends - starts > GREATEST).any():
+    more = []
+    for r in np.unique(np.searchsorted(off, starts[ends - starts > GREATEST], "right") - 1).tolist():
         # in stretches without ends, the smallest hashes of their surroundings serve; they move with the text too
+        lo, hi = int(off[r]), int(off[r + 1])
+        own = gear(data[lo:hi])
         half = GREATEST // 4
-        padded = np.concatenate([np.full(half, 0xFFFFFFFF, np.uint32), h, np.full(half, 0xFFFFFFFF, np.uint32)])
-        low = padded
+        low = np.concatenate([np.full(half, 0xFFFFFFFF, np.uint32), own, np.full(half, 0xFFFFFFFF, np.uint32)])
         size = 1
         while size < 2 * half:
             low = np.minimum(low[:-size], low[size:])
             size *= 2
-        more = np.flatnonzero(h == low[: len(h)]) + 1
-        at = np.searchsorted(ends, more)
-        inside = (at < len(ends)) & (ends[np.minimum(at, len(ends) - 1)] - starts[np.minimum(at, len(ends) - 1)] > GREATEST)
-        more = more[inside]
-        kept, last = [], -LEAST
-        for e in more.tolist():  # periodic text has ties at each period
+        found = np.flatnonzero(own == low[: len(own)]) + 1 + lo
+        at = np.searchsorted(ends, found)
+        last = lo - LEAST
+        for e in found[ends[at] - starts[at] > GREATEST].tolist():  # periodic text has ties at each period
             if e - last >= LEAST:
-                kept.append(e)
+                more.append(e)
                 last = e
-        ends = np.union1d(ends, np.array(kept, np.int64))
-    return ends
+    return np.union1d(ends, np.array(more, np.int64)) if more else ends
 
 
 def chunks(docs: DataFrame) -> DataFrame:
