@@ -104,6 +104,29 @@ def test_licenses_finds_all_notices_of_a_document(spark):
     assert {label for label, _, _ in licenses.NOTICES} <= got[1]
 
 
+def test_license_places_equal_brute_force(spark):
+    rng = random.Random(4)
+    parts = ["GNU", "General", "Public", "License", "Apache", "CC", "BY", "MIT", "x", "4.0", "é", "-"]
+    texts = [" ".join(rng.choice(parts) for _ in range(rng.randint(0, 80))) for _ in range(150)]
+    texts += [texts[0], "cc by " * 200_000, "gnu general public license " * 3]  # a repeated row and a text longer than a block
+    got = {r["doc_id"]: r for r in licenses.report(make(spark, list(enumerate(texts)))).collect()}
+    for i, t in enumerate(texts):
+        w = words(t, pattern=ALNUM)
+        at = [(k, label) for p, label in licenses.BASE.items() for k in range(len(w)) if w[k : k + len(p.split())] == p.split()]
+        r, want = got[i], (len(w), len(at), min(at)[0] if at else None, max(at)[0] if at else None, ",".join(sorted({x for _, x in at})))
+        assert (r["n_words"], r["n_base"], r["first_word"], r["last_word"], r["base_labels"]) == want, i
+        assert set(r["base_labels"].split(",")) <= set(r["labels"].split(",")) and 0 <= r["score"] <= 1
+
+
+def test_license_bodies_are_found_with_insertions(spark):
+    body = {label: text for label, text, _ in licenses.NOTICES if label.endswith("-body")}
+    texts = [f"Copyright 2020 someone. {t.upper()} The end." for t in body.values()]
+    got = {r["doc_id"]: r for r in licenses.report(make(spark, [*enumerate(texts), (90, "Permission is hereby granted to nobody, free as in beer")])).collect()}
+    for i, label in enumerate(body):
+        assert label in got[i]["labels"].split(",") and got[i]["score"] == 1.0
+    assert got[90]["labels"] == ""
+
+
 # 3
 
 
@@ -249,6 +272,16 @@ def test_near_duplicates_equal_brute_force(spark, corpus):
     assert near_dedup.report(make(spark, []).limit(0)).count() == 0
 
 
+def test_near_duplicates_of_rows_that_share_an_id(spark):
+    """Both texts of an id keep their links."""
+    rng = random.Random(21)
+    a, b = prose(rng, 80, 5000).split(), prose(rng, 80, 5000).split()
+    rows = [(10, " ".join(a)), (10, " ".join(b)), (1, " ".join([*a[:-1], "other"])), (2, " ".join([*b[:-1], "other"])), (3, prose(rng, 80, 5000))]
+    got = sorted((r["doc_id"], r["component_id"]) for r in near_dedup.report(make(spark, rows)).collect())
+    assert got == [(1, 1), (2, 1), (3, 3), (10, 1), (10, 1)]
+    assert sorted(r["doc_id"] for r in near_dedup.drop_near_duplicates(make(spark, rows), shingle=4).collect()) == [1, 3]
+
+
 def test_large_group_is_split_into_blocks(spark):
     """A chain of variants: each is near its neighbours only, and there are more of them than a block holds."""
     w = [f"t{i}" for i in range(60)]
@@ -375,6 +408,52 @@ def test_repeated_passages(spark):
     assert chunk_dedup.repeated_spans(make(spark, []).limit(0)).count() == 0
 
 
+def test_repeated_spans_equal_brute_force(spark):
+    rng = random.Random(31)
+    shared = [prose(rng, rng.randint(20, 90), 5000) for _ in range(6)]
+    rows = [(i, " ".join(rng.choice(shared) if rng.random() < 0.3 else prose(rng, 30, 5000) for _ in range(rng.randint(1, 5)))) for i in range(60)]
+    rows += [rows[4], (70, "same line here " * 60), (71, None), (72, shared[0] * 2000)]
+    docs = make(spark, rows)
+    for inside in (False, True):
+        holders, chunks = collections.defaultdict(set), collections.defaultdict(dict)
+        for r in chunk_dedup.chunks(docs).collect():
+            holders[r["digest"]].add((r["doc_id"], r["k"]) if inside else r["doc_id"])
+            chunks[r["doc_id"]][r["k"]] = r
+        want = set()
+        for doc, by_k in chunks.items():
+            run = []
+            for k in range(max(by_k) + 2):
+                r = by_k.get(k)
+                if r is not None and len(holders[r["digest"]]) > 1:
+                    run.append(r)
+                    continue
+                if run and sum(x["n_words"] for x in run) >= chunk_dedup.LEAST_WORDS:
+                    want.add((doc, run[0]["start"], run[-1]["stop"], sum(x["n_words"] for x in run), len(run)))
+                run = []
+        got = {tuple(r)[:5] for r in chunk_dedup.repeated_spans(docs, inside=inside).select("doc_id", "start", "stop", "n_words", "n_chunks").collect()}
+        assert got == want and len(want) > 20
+
+
+def test_chunks_resist_insertions():
+    rng = random.Random(9)
+    text = prose(rng, 4000, 9000).encode()
+    cut = lambda b: [bytes(x) for x in np.split(np.frombuffer(b, np.uint8), chunk_dedup.chunk_ends(np.frombuffer(b, np.uint8), np.array([0, len(b)])))]
+    before, after = cut(text), cut(text[:9000] + b"inserted" + text[9000:])
+    assert b"".join(before) == text and len(set(before) - set(after)) <= 4
+
+
+def test_any_column_names(spark, corpus):
+    """Columns of the names that operators use inside pass through."""
+    docs = make(spark, corpus)
+    for c in ("_cuts", "_cut_doc", "_mix_copies", "_mix_doc_id", "_mix_copy", "_ratios", "quality", "contamination", "size", "ratio", "prob", "bucket", "weight", "row", "_row", "n", "c", "key"):
+        docs = docs.withColumn(c, F.lit(c))
+    bench = spark.createDataFrame([(1, "q r s")], "item_id long, text string")
+    labels = spark.createDataFrame([(r[0], 1, 0) for r in corpus], "doc_id long, quality int, toxic int")
+    for out in (chunk_dedup.drop_repeats(docs), mixing.mix(docs), near_dedup.drop_near_duplicates(docs), decontamination.drop_contaminated(docs, bench), quality.keep_good(docs, quality.trusted(labels))):
+        assert out.columns == docs.columns and out.count() > 0
+    assert katz.report(docs).count() == licenses.report(docs).count() == training_order.report(docs).select("doc_id").distinct().count() + 1 == len(corpus)
+
+
 # 10
 
 

@@ -38,7 +38,7 @@ CUT = 5
 #: Words whose counts executors hold.
 VOCABULARY = 1 << 17
 #: Tokens of one partition, about.
-PART_TOKENS = 2_000_000
+PART_TOKENS = 1 << 20
 #: Bytes of text, documents and triples that are sorted together, at most (a longer text is cut into several blocks).
 SORTED_BYTES, SORTED_DOCS, SORTED = 6 << 20, 60_000, 1 << 20
 LOW = (1 << 32) - 1
@@ -186,9 +186,12 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
         """Triples of a stretch, in one block for each partition, and the stretch's documents."""
         v = Vocabulary(*shared.value)
         very = v.history > limit
+        logs = np.log10(v.count + 1)
+        logs[v.end :] = 0
+        logs = np.append(logs, 0.0)  # for words without a number
         seen: dict = {}
-        names = ["part", "bid", "first", "held", "keys", "runs", "docs", "others", "ids"]
-        kinds = [pa.int32(), pa.int64(), pa.int64(), *[pa.binary()] * 5, pa.list_(pa.int64())]
+        names = ["part", "bid", "first", "held", "keys", "runs", "docs", "others", "ids", "base"]
+        kinds = [pa.int32(), pa.int64(), pa.int64(), *[pa.binary()] * 5, pa.list_(pa.int64()), pa.binary()]
         for batch in batches:
             _, off = tx.buffers(batch.column(1))
             for bid, start, lo, hi in _stretches(batch.column(2).to_numpy(), off, seen):
@@ -207,7 +210,7 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
                 opens[begin] = True
                 doc = np.repeat(np.arange(n, dtype=np.uint16), size)
                 bits = np.packbits(batch.column(3).slice(lo, n).to_numpy(zero_copy_only=False).astype(bool)).tobytes()
-                out = [(int(home(np.array([bid ^ start], np.int64).view(np.uint64), parts)[0]), bid, start, bits, None, None, None, None, batch.column(0).slice(lo, n).to_pylist())]
+                out = [(int(home(np.array([bid ^ start], np.int64).view(np.uint64), parts)[0]), bid, start, bits, None, None, None, None, batch.column(0).slice(lo, n).to_pylist(), pack(np.bincount(doc, logs[token[2:]], n)))]
                 for a in range(0, len(inner), SORTED):
                     b = min(len(inner), a + SORTED)
                     near = token[a : b + 2].copy()
@@ -243,10 +246,10 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
                             mark[(k >> shift) & 0x1FFFFF] = True
                         used = np.flatnonzero(mark[v.numbered :])
                         named = pack(np.concatenate([(used + v.numbered).astype(np.uint64), others[used]])) if len(used) else None
-                        out.append((int(part[lo_]), bid, start, bits, pack(np.diff(k, prepend=0)), pack(runs), pack(held_by[lo_:hi_]), named, None))
+                        out.append((int(part[lo_]), bid, start, bits, pack(np.diff(k, prepend=0)), pack(runs), pack(held_by[lo_:hi_]), named, None, None))
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], t) for i, t in enumerate(kinds)], names=names)
 
-    dealt = common.map_arrow(rows.select("doc_id", "text", "place", "held"), blocks, "part int, bid long, first long, held binary, keys binary, runs binary, docs binary, others binary, ids array<long>")
+    dealt = common.map_arrow(rows.select("doc_id", "text", "place", "held"), blocks, "part int, bid long, first long, held binary, keys binary, runs binary, docs binary, others binary, ids array<long>, base binary")
 
     def count(group: pa.Table) -> pa.Table:
         """One partition: counts its n-grams, scores what is seen, and asks for the rest."""
@@ -256,7 +259,7 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
         rows = []
         for r in group.to_pylist():
             if r["keys"] is None:
-                out.append((part, "ids", r["bid"], r["first"], None, [pack(np.array([x is None for x in r["ids"]], np.uint8)), pack(np.array([x or 0 for x in r["ids"]], np.int64)), r["held"]]))
+                out.append((part, "ids", r["bid"], r["first"], None, [pack(np.array([x is None for x in r["ids"]], np.uint8)), pack(np.array([x or 0 for x in r["ids"]], np.int64)), r["held"], r["base"]]))
             else:
                 rows.append(r)
         if not rows:
@@ -279,23 +282,31 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
             learned.append(np.add.reduceat((~held[docs_of[-1]]).astype(np.int64), np.cumsum(runs[-1]) - runs[-1]))
             mids.append((sides[0] << 32) | sides[1])
             lasts.append(sides[2])
+        del group, named
         pair, at = np.unique(np.concatenate(mids), return_inverse=True)
-        triple, of = np.unique((at << 32) | np.concatenate(lasts), return_inverse=True)
-        del mids, lasts, at, group
-        t_pair, t_u = triple >> 32, triple & LOW
-        c3 = np.bincount(of, np.concatenate(learned), len(triple)).astype(np.int64)
-        c2 = np.bincount(t_pair, c3, len(pair)).astype(np.int64)
-        p_w = pair & LOW
+        del mids
+        at <<= 32
+        at |= np.concatenate(lasts)
+        del lasts
+        triple, of = np.unique(at, return_inverse=True)
+        of = of.astype(np.int32)
+        t_pair, t_u = (triple >> 32).astype(np.int32), (triple & LOW).astype(np.int32)
+        del triple, at
+        c3 = np.bincount(of, np.concatenate(learned), len(t_u)).astype(np.int32)
+        c2 = np.bincount(t_pair, c3, len(pair)).astype(np.int32)
+        p_w = (pair & LOW).astype(np.int32)
         mid, p_mid = np.unique(pair >> 32, return_inverse=True)
+        p_mid = p_mid.astype(np.int32)
         very = np.zeros(len(mid), bool)
         close = mid < numbered
         very[close] = v.history[mid[close]] > limit
         g = np.bincount(p_mid, c2, len(mid))
         g[very] = v.history[mid[very]]
         t_mid = p_mid[t_pair]
+        del learned
         opening = mid[t_mid] == start
-        hist, t_hist = np.unique((t_mid << 32) | t_u, return_inverse=True)
-        h_mid = hist >> 32
+        hist, t_hist = np.unique((t_mid.astype(np.int64) << 32) | t_u, return_inverse=True)
+        t_hist, h_mid = t_hist.astype(np.int32), (hist >> 32).astype(np.int32)
         h = np.bincount(t_hist, c3, len(hist))
         t_w, t_c2, t_g = p_w[t_pair], c2[t_pair], g[t_mid]
 
@@ -308,9 +319,8 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
         value += log(c3, seen3) + log(tail(c3), seen3 & (c3 > CUT))
         value += log(t_c2, seen2) + log(tail(t_c2), seen2 & (t_c2 > CUT)) - log(t_g, ~seen3 & (t_g > 0))
         value += log(v.p[np.where(near, t_w, end)], new2 & near)
-        kind = np.where(seen3 & (c3 <= CUT), c3, np.where(seen2 & (t_c2 <= CUT), CUT + t_c2, 0))
-        base = log(t_g + 1, ~opening)
-        known = ~opening & (t_g > 0)
+        kind = np.where(seen3 & (c3 <= CUT), c3, np.where(seen2 & (t_c2 <= CUT), CUT + t_c2, 0)).astype(np.int16)
+        t_rare = (mid >= numbered)[t_mid]  # a document's frequent words are known where it was read
 
         counts3, counts2 = (np.bincount(c[(c > 0) & (c <= CUT + 1)], minlength=CUT + 2)[1:] for c in (np.where(opening, 0, c3), c2))
         out.append((part, "count", None, None, [*map(float, counts3), *map(float, counts2)], None))
@@ -363,12 +373,16 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
         ask_rows: dict[str, list] = {k: [] for k in asks}
         from_ = 0
         asking = np.logical_or.reduce(list(asks.values()))
-        for r, run, doc, train in zip(rows, runs, docs_of, learned):
+        for r, run, doc in zip(rows, runs, docs_of):
             idx = np.repeat(of[from_ : from_ + len(run)], run)
             from_ += len(run)
             n = int(doc.max()) + 1
             by_kind = np.bincount(doc.astype(np.int64) * (2 * CUT + 1) + kind[idx], minlength=n * (2 * CUT + 1)).reshape(n, -1)
-            out.append((part, "seen", r["bid"], r["first"], None, [pack(np.bincount(doc, value[idx], n)), pack(np.bincount(doc, base[idx], n)), pack(np.bincount(doc, known[idx], n).astype(np.uint16 if len(doc) < 1 << 16 else np.uint32)), *(pack(x.astype(np.uint16 if len(doc) < 1 << 16 else np.uint32)) for x in by_kind.T)]))
+            rare = t_rare[idx]
+            ds, which = np.unique(doc[rare], return_inverse=True)
+            rare = g[t_mid[idx[rare]]]
+            sums = [pack(np.bincount(doc, value[idx], n)), pack(ds), pack(np.bincount(which, np.log10(rare + 1), len(ds))), pack(np.bincount(which, rare == 0, len(ds)).astype(np.uint32))]
+            out.append((part, "seen", r["bid"], r["first"], None, [*sums, *(pack(x.astype(np.uint16 if len(doc) < 1 << 16 else np.uint32)) for x in by_kind.T)]))
             some = asking[idx]
             if some.any():
                 idx, doc = idx[some], doc[some]
@@ -383,7 +397,7 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
                 dest = home(cols[0], parts) if what in ("word", "spread") else np.full(len(cols[0]), part, np.int32)
                 out += [(to, f"ask {what}", None, None, None, x) for to, x in _by_part(dest, cols)]
         made = _made(out)
-        del rows, runs, docs_of, learned, ask_rows, out
+        del rows, runs, docs_of, ask_rows, out
         common.give_back()
         return made
 
@@ -468,26 +482,27 @@ def score(docs: DataFrame, held_out, vocabulary: int = VOCABULARY, part_tokens:
         d3, d2, _, _ = back.value
         logs = np.log10(np.concatenate([d3[1:], d2[1:]]))
         kinds, xs = group["kind"].to_pylist(), group["x"].to_pylist()
-        null, ids, bits = xs[kinds.index("ids")]
+        null, ids, bits, base = xs[kinds.index("ids")]
         null, ids = unpack(null).astype(bool), unpack(ids)
         n = len(ids)
-        total, base, known, tokens_of = np.zeros(n), np.zeros(n), np.zeros(n, np.int64), np.zeros(n, np.int64)
+        total, base, unknown, tokens_of = np.zeros(n), unpack(base).copy(), np.zeros(n, np.int64), np.zeros(n, np.int64)
         for kind, x in zip(kinds, xs):
             if kind == "more":
                 total[unpack(x[0]).astype(np.int64)] += unpack(x[1])
             elif kind == "seen":
                 s = unpack(x[0])
                 k = len(s)
-                by_kind = [unpack(y) for y in x[3:]]
+                by_kind = [unpack(y) for y in x[4:]]
+                ds = unpack(x[1])
+                base[ds] += unpack(x[2])
+                unknown[ds] += unpack(x[3])
                 total[:k] += s
                 for c, weight in zip(by_kind[1:], logs):
                     total[:k] += c * weight
-                base[:k] += unpack(x[1])
-                known[:k] += unpack(x[2])
                 tokens_of[:k] += np.sum(by_kind, axis=0, dtype=np.int64)
         held = np.unpackbits(np.frombuffer(bits, np.uint8))[:n].astype(bool)
         base += end_log - tokens_of * denominator
-        return pa.table({"doc_id": pa.array(ids, mask=null), "held_out": pa.array(held), "n_tokens": pa.array(tokens_of), "n_known": pa.array(known + (n_docs > 0)), "train_tokens": pa.array(np.full(n, tokens, np.int64)), "base_score": pa.array(base), "score": pa.array(total)})
+        return pa.table({"doc_id": pa.array(ids, mask=null), "held_out": pa.array(held), "n_tokens": pa.array(tokens_of), "n_known": pa.array(tokens_of - 1 - unknown + (n_docs > 0)), "train_tokens": pa.array(np.full(n, tokens, np.int64)), "base_score": pa.array(base), "score": pa.array(total)})
 
     cols = ("bid", "first", "kind", "x")
     found = made.where("kind in ('ids', 'seen')").select(*cols).unionByName(more.select(*cols))
