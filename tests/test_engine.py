@@ -183,6 +183,66 @@ def test_workload_is_positive_and_exact(spark, pages):
         for q in queries:
             assert q.true_size == local.size(q.pattern) > 0, q
             assert (q.pattern.axes == "descendant") == (set_no == 2)
+            by_span = local.span_sizes(q.pattern)
+            assert sum(by_span.values()) == q.true_size
+    assert len({len(q.pattern.leaves) for q in gen_workload(source, "complex", 2, 40)}) == 2
+
+
+def test_span_sizes_equal_listed_matches(spark, sf):
+    """Counting by span without listing matches, on samples of which many matches join several subtrees."""
+    t = relational.tree_market(spark, sf)
+    for f, texts in (("0.3", ("//nation[customer][supplier]", "//region[.//customer][.//supplier][.//order]", "//nation[customer/order][supplier]", "//region[.//supplier]//customer", "//nation[supplier]/customer", "/world//customer/order")),):
+        local = LocalTree(subtree_sample(t, f, 3).nodes)
+        for text in texts:
+            for kind in ("regular", "existential") if "[" in text else ("linear",):
+                p = parse_twig(text, kind)
+                want = {}
+                for spans, y in local.answers(p).items():
+                    want[len(spans)] = want.get(len(spans), 0) + y
+                assert dict(local.span_sizes(p)) == want, (text, kind)
+
+
+def test_one_branch_corrections_help(wide):
+    from treesample.model import path_summary
+    from treesample.operators.workload import branch_table
+
+    graph, summary, pairs = kernel.build_kernel(wide), path_summary(wide), branch_table(wide)
+    queries = [(parse_twig(f"//{p.rpartition('/')[2]}[{b}]/{c}", "existential"), n) for p, b, c, n in pairs]
+    error = lambda syn: sum(abs(kernel.estimate_kernel(syn, q) - n) / n for q, n in queries)
+    paths, both = kernel.correct(graph, summary, 100_000), kernel.correct(graph, summary, 100_000, branches=pairs)
+    assert queries and both.branches and error(both) == pytest.approx(0) and error(paths) > 0.01
+    assert kernel.correct(graph, summary, 0, branches=pairs).branches == {}
+
+
+def test_stratified_variance_over_all_samples(spark):
+    """Two groups: the mean of the variance estimates is the true variance; answers over both groups have none."""
+    edges = [(0, None, "r")] + [(i, 0, "x") for i in range(1, 5)] + [(i, 0, "y") for i in range(5, 9)]
+    edges += [(10 + 10 * i + k, i, "p") for i, n in enumerate([0, 1, 3, 2, 2, 4, 0, 1, 5]) if i for k in range(n)]
+    t = small_tree(spark, edges)
+    plan = Plan(1, (Group(0, "x", 1, 4, 2, ("/r/x",)), Group(1, "y", 1, 4, 2, ("/r/y",))), (("/r", "kept", None, None), ("/r/x", "root", 0, 1), ("/r/x/p", "inside", 0, 1), ("/r/y", "root", 1, 1), ("/r/y/p", "inside", 1, 1)))
+    marked = t.withColumn("group_root", F.get("anc", F.lit(1))).withColumn("gid", F.when(F.col("group_root") < 5, 0).when(F.col("group_root") < 9, 1)).cache()
+    ests, variances = [], []
+    for a in combinations(range(1, 5), 2):
+        for b in combinations(range(5, 9), 2):
+            s = SampleTree(marked.where(F.col("group_root").isNull() | F.col("group_root").isin(*a, *b)), plan, 0)
+            r = estimate.estimate(s, parse_twig("//p"), pooling="stratified").first()
+            assert r["valid"] and r["bounded"]["lo"] <= r["est"] <= r["bounded"]["hi"]
+            ests.append(r["est"])
+            variances.append(r["var"])
+    mean = sum(ests) / len(ests)
+    assert mean == pytest.approx(18) and sum(variances) / 36 == pytest.approx(sum((e - mean) ** 2 for e in ests) / 36)
+    r = estimate.estimate(s, parse_twig("//r[x][y]"), pooling="stratified").first()
+    assert r["est"] == pytest.approx(16) and r["var"] is None and r["normal"]["lo"] is None and not r["valid"]
+    r = estimate.estimate(s, parse_twig("//x/p"), restrict=True).first()
+    assert (r["n"], r["m"]) == (4, 2)
+
+
+def test_estimates_read_the_sample_only(wide):
+    s = subtree_sample(wide, "0.1", 42)
+    df = estimate.estimate(s, parse_twig("//order[line_R][line_N]"))
+    assert df.inputFiles() and all("treesample-cut" in f for f in df.inputFiles())
+    assert "InMemoryTableScan" not in df._jdf.queryExecution().executedPlan().toString()
+
 
 
 def test_coverage_and_naive_baseline(wide):

@@ -4,7 +4,7 @@ import pytest
 import __spark_entry__ as entry
 from treesample import registry
 
-CHECKED = ["tree_users", "path_summary_talk", "lp_pc", "rt_pc", "et_pc", "plan_wide_1pct", "sample_users_10pct", "est_rt_span1", "capabilities", "around_pivot"]
+CHECKED = sorted(registry.ORACLE)
 
 
 def test_entry_runs(spark):
@@ -19,7 +19,7 @@ def test_every_oracle_has_a_query():
 @pytest.mark.parametrize("name", CHECKED)
 def test_query_equals_sql(spark, sf, name):
     con = duckdb.connect()
-    for t in "region nation customer supplier part orders lineitem events documents conversations".split():
+    for t in "region nation customer supplier part orders lineitem events documents embeddings pages conversations".split():
         con.execute(f"create view {t} as select * from '{sf}/{t}.parquet'")
     want = con.sql(registry.ORACLE[name])
     df = registry.QUERIES[name](spark, sf)

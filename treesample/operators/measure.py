@@ -14,10 +14,10 @@ from ..model import path_summary
 from ..plans.descent import ROOT
 from ..plans.pattern import EXISTENTIAL, LINEAR, REGULAR, TwigPattern, UnsupportedPattern
 from . import cluster, kernel
-from .local import LocalTree, scale
+from .local import LocalTree, scale_sizes
 from .match import count_regular
 from .sample import NODE_BYTES, fraction_from_budget, plan_for, plan_table, small, subtree_sample
-from .workload import Query, Source, gen_workload
+from .workload import Query, Source, branch_table, gen_workload
 
 METHODS = ("subtree sampling", "cluster synopsis", "kernel synopsis")
 RESULT = "dataset string, grp string, set_no int, qid int, kind string, pattern string, method string, budget_kb double, true_size double, estimate double, supported boolean"
@@ -66,11 +66,14 @@ def timed(build: Callable) -> tuple[object, float]:
     return out, time.perf_counter() - start
 
 
-def compare(nodes: DataFrame, dataset: str, sets: tuple = (("simple", 1), ("simple", 2), ("complex", 1), ("complex", 2)), budgets_kb: tuple[float, ...] = (25, 50, 100), k: int = 20, seed: int = 42, methods: tuple[str, ...] = METHODS) -> DataFrame:
-    """Runs the workloads of a dataset on all methods and budgets; one row for each query, method and budget."""
+def compare(nodes: DataFrame, dataset: str, sets: tuple = (("simple", 1), ("simple", 2), ("complex", 1), ("complex", 2)), budgets_kb: tuple[float, ...] = (25, 50, 100), k: int | dict = 100, seed: int = 42, methods: tuple[str, ...] = METHODS, kernel_kb: tuple[float, ...] | None = None) -> DataFrame:
+    """Runs the workloads of a dataset on all methods and budgets; one row for each query, method and budget. k: the
+    size of all sets, or by (group, set), such as ``workload.SET_SIZES['flat']``. kernel_kb: the kernel synopsis's
+    own budgets."""
     spark = nodes.sparkSession
-    source = Source(nodes, seed)
-    queries: list[Query] = [q for group, set_no in sets for q in gen_workload(source, group, set_no, k, seed)]
+    sizes = k if isinstance(k, dict) else {s: k for s in sets}
+    source = Source(nodes, seed, draws=40 * max(sizes.values()))
+    queries: list[Query] = [q for s in sets for q in gen_workload(source, *s, sizes[s], seed)]
     size = nodes.count() * NODE_BYTES
     rows: list[tuple] = []
 
@@ -85,33 +88,45 @@ def compare(nodes: DataFrame, dataset: str, sets: tuple = (("simple", 1), ("simp
     stable = cluster.build_stable(nodes) if METHODS[1] in methods else None
     graph = kernel.build_kernel(nodes) if METHODS[2] in methods else None
     summary = path_summary(nodes)
-    for budget in budgets_kb:
+    branches = branch_table(nodes) if graph is not None else []
+    for budget in sorted({*budgets_kb, *(kernel_kb or ())}):
+        if graph is not None and (kernel_kb is None or budget in kernel_kb):
+            fixed = kernel.correct(graph, summary, int(budget * 1000), branches=branches)
+            put(METHODS[2], budget, lambda p, s=fixed: kernel.estimate_kernel(s, p))
+        if budget not in budgets_kb:
+            continue
         if METHODS[0] in methods:
             drawn = subtree_sample(nodes, fraction_from_budget(budget * 1000, size), seed)
             tree = LocalTree(drawn.nodes)
-            put(METHODS[0], budget, lambda p, t=tree, d=drawn: scale(t.answers(p), d.n, d.m))
+            put(METHODS[0], budget, lambda p, t=tree, d=drawn: scale_sizes(t.span_sizes(p), d.n, d.m))
         if stable is not None:
             small_one = cluster.compress(stable, int(budget * 1000))
             put(METHODS[1], budget, lambda p, s=small_one: cluster.estimate_cluster(s, p))
-        if graph is not None:
-            fixed = kernel.correct(graph, summary, int(budget * 1000))
-            put(METHODS[2], budget, lambda p, s=fixed: kernel.estimate_kernel(s, p))
     return spark.createDataFrame(rows, RESULT)
 
 
-def construction_times(spark: SparkSession, trees: dict[str, DataFrame], budget_kb: float = 50) -> DataFrame:
-    """(dataset, method, seconds, nodes, nodes_per_second, bytes): building each synopsis; trees are loaded first."""
+def construction_times(spark: SparkSession, trees: dict[str, DataFrame], budgets_kb: tuple[float, ...] = (25, 50, 100)) -> DataFrame:
+    """(dataset, method, seconds, nodes, nodes_per_second, bytes): building each synopsis, as the total over the
+    budgets; trees are loaded first. bytes: of the largest."""
     rows = []
     for name, nodes in trees.items():
         nodes = nodes.cache()
         n = nodes.count()
-        f = fraction_from_budget(budget_kb * 1000, n * NODE_BYTES)
-        kept, s = timed(lambda: subtree_sample(nodes, f).nodes.count())
-        rows.append((name, METHODS[0], s, n, n / s, kept * NODE_BYTES))
-        syn, s = timed(lambda: cluster.compress(cluster.build_stable(nodes), int(budget_kb * 1000)))
-        rows.append((name, METHODS[1], s, n, n / s, syn.size_bytes))
-        ker, s = timed(lambda: kernel.correct(kernel.build_kernel(nodes), path_summary(nodes), int(budget_kb * 1000)))
-        rows.append((name, METHODS[2], s, n, n / s, ker.size_bytes))
+        def draw() -> int:
+            plans = [subtree_sample(nodes, fraction_from_budget(kb * 1000, n * NODE_BYTES)).nodes.count() for kb in budgets_kb]
+            return max(plans) * NODE_BYTES
+
+        def merge() -> int:
+            stable = cluster.build_stable(nodes)
+            return max(cluster.compress(stable, int(kb * 1000)).size_bytes for kb in budgets_kb)
+
+        def unfold() -> int:
+            graph, summary, branches = kernel.build_kernel(nodes), path_summary(nodes), branch_table(nodes)
+            return max(kernel.correct(graph, summary, int(kb * 1000), branches=branches).size_bytes for kb in budgets_kb)
+
+        for method, build in zip(METHODS, (draw, merge, unfold)):
+            size, s = timed(build)
+            rows.append((name, method, s, n, n / s, size))
         nodes.unpersist()
     return spark.createDataFrame(rows, "dataset string, method string, seconds double, nodes long, nodes_per_second double, bytes long")
 

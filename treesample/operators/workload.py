@@ -1,9 +1,9 @@
 """Workloads: random linear paths and twigs drawn from the data tree, with their exact sizes.
 
-Set 1 has child steps only; set 2 has at least one descendant step. The simple group holds linear paths and
-existential twigs, the complex group regular twigs. All queries are positive. Sizes of a whole workload come
-from two shared aggregates, not from a job for each query: linear paths from the path summary, twigs from counts
-of children (or descendants) by node and tag."""
+Set 1 has child steps only; set 2 has at least one descendant step. The simple group holds linear paths of 2 to 5
+steps and existential twigs, the complex group regular twigs of two or three branches; branches have one or two steps.
+All queries are positive. Sizes come from shared aggregates, not from a job for each query: linear paths from the path
+summary, twigs from one count of children (or descendants) by node and branch, joined with the candidates."""
 
 from __future__ import annotations
 
@@ -19,6 +19,13 @@ from ..plans.pattern import DESCENDANT, EXISTENTIAL, LINEAR, REGULAR, TwigPatter
 from .match import _up
 from .sample import draw_key
 
+#: Sizes of the published query sets by kind of tree, group and set, to be asked for by ``gen_workload``.
+SET_SIZES = {
+    "flat": {("simple", 1): 854, ("simple", 2): 814, ("complex", 1): 776, ("complex", 2): 698},
+    "light": {("simple", 1): 927, ("simple", 2): 959, ("complex", 1): 818, ("complex", 2): 857},
+    "deep": {("simple", 1): 2167, ("simple", 2): 1717, ("complex", 1): 1721, ("complex", 2): 1468},
+}
+
 
 @dataclass(frozen=True)
 class Query:
@@ -29,49 +36,69 @@ class Query:
     true_size: int
 
 
-def branch_table(nodes: DataFrame, axis: str) -> list[tuple]:
-    """(label_path, tag1, tag2, both, times, first, second): over the nodes of a path that have children (or
-    descendants) of both tags: how many nodes, and the sums of c1 * c2, c1 and c2. One row
-    for each path and pair of tags."""
-    counts = _up(nodes.where("parent_id is not null"), axis).groupBy(F.col("up").alias("node_id"), "tag").agg(F.count("*").alias("c"))
-    hosts = nodes.select("node_id", "label_path")
-    a = counts.select("node_id", F.col("tag").alias("t1"), F.col("c").alias("c1"))
-    b = counts.select("node_id", F.col("tag").alias("t2"), F.col("c").alias("c2"))
-    pairs = a.join(b, "node_id").where(F.col("t1") != F.col("t2")).join(hosts, "node_id")
-    rows = pairs.groupBy("label_path", "t1", "t2").agg(F.count("*").alias("both"), F.sum(F.col("c1") * F.col("c2")).alias("times"), F.sum("c1").alias("first"), F.sum("c2").alias("second"))
-    return [tuple(r) for r in rows.orderBy("label_path", "t1", "t2").collect()]
+def branch_table(nodes: DataFrame) -> list[tuple]:
+    """(label_path, b, c, size): the true size of ``label_path[b]/c`` for each path and pair of child tags."""
+    counts = nodes.where("parent_id is not null").groupBy(F.col("parent_id").alias("node_id"), "tag").agg(F.count("*").alias("c"))
+    a = counts.select("node_id", F.col("tag").alias("t1"))
+    b = counts.select("node_id", F.col("tag").alias("t2"), "c")
+    pairs = a.join(b, "node_id").where(F.col("t1") != F.col("t2")).join(nodes.select("node_id", "label_path"), "node_id")
+    return [tuple(r) for r in pairs.groupBy("label_path", "t1", "t2").agg(F.sum("c").alias("size")).orderBy("label_path", "t1", "t2").collect()]
 
 
 class Source:
-    """What the workloads of one tree share: its path summary, drawn nodes, and branch tables by axis."""
+    """What the workloads of one tree share: its path summary and the root paths of some drawn nodes."""
 
-    def __init__(self, nodes: DataFrame, seed: int = 42, draws: int = 400):
+    def __init__(self, nodes: DataFrame, seed: int = 42, draws: int = 4000):
         self.nodes, self.seed = nodes, seed
         self.summary = [(r["label_path"], r["n"]) for r in path_summary(nodes).groupBy("label_path").agg(F.sum("n").alias("n")).orderBy("label_path").collect()]
         self.drawn = [r["anc_tags"] for r in nodes.orderBy(draw_key(seed, F.col("node_id")), "node_id").limit(draws).select("anc_tags").collect()]
-        self._tables: dict[str, list[tuple]] = {}
-
-    def table(self, axis: str) -> list[tuple]:
-        if axis not in self._tables:
-            self._tables[axis] = branch_table(self.nodes, axis)
-        return self._tables[axis]
-
-
-def gen_workload(source: Source | DataFrame, group: str, set_no: int, k: int = 20, seed: int = 42) -> list[Query]:
-    """Up to k different positive queries, the same for equal trees and seeds."""
+        self._labels: dict[tuple[str, str], list[str]] = {}
+
+    def labels(self, path: str, axis: str) -> list[str]:
+        """Branches of one or two steps below the nodes of a path: ``./a``, ``./a/b``, ``.//a``, ``.//a/b``."""
+        if (path, axis) not in self._labels:
+            found = set()
+            for p, _ in self.summary:
+                if p.startswith(path + "/"):
+                    rest = p[len(path) + 1 :].split("/")
+                    for k in (1, 2):
+                        if len(rest) == k or axis == DESCENDANT and len(rest) > k:
+                            found.add("." + axis + "/".join(rest[-k:]))
+            self._labels[path, axis] = sorted(found)
+        return self._labels[path, axis]
+
+    def sizes(self, candidates: list[tuple[str, list[str]]]) -> list[dict[str, tuple[int, int]]]:
+        """For (host tag, branches): by host path, the sums over hosts with all branches of the product of their
+        counts, and of the last branch's count."""
+        rows = [(i, tag, b, j, len(branches)) for i, (tag, branches) in enumerate(candidates) for j, b in enumerate(branches)]
+        out: list[dict[str, tuple[int, int]]] = [{} for _ in candidates]
+        if not rows:
+            return out
+        spark = self.nodes.sparkSession
+        wanted = spark.createDataFrame(rows, "cid int, tag string, branch string, place int, k int")
+        below = self.nodes.where("parent_id is not null").select("anc", "parent_id", "tag", F.concat(F.get("anc_tags", F.size("anc_tags") - 2), F.lit("/"), "tag").alias("two"))
+        found = None
+        for axis in sorted({"//" if b.startswith(".//") else "/" for _, _, b, _, _ in rows}):
+            one = _up(below, axis).select("up", F.concat(F.lit("." + axis), "tag").alias("branch"))
+            up = F.explode(F.slice("anc", 1, F.size("anc") - 2)) if axis == DESCENDANT else F.get("anc", F.size("anc") - 3)
+            two = below.where("size(anc) > 2").select(up.alias("up"), F.concat(F.lit("." + axis), "two").alias("branch"))
+            each = one.unionByName(two).join(F.broadcast(wanted.select("branch").distinct()), "branch", "left_semi")
+            found = each if found is None else found.unionByName(each)
+        counts = found.groupBy(F.col("up").alias("node_id"), "branch").agg(F.count("*").alias("c"))
+        hosts = self.nodes.select("node_id", "tag", "label_path")
+        hit = counts.join(hosts, "node_id").join(F.broadcast(wanted), ["tag", "branch"])
+        hit = hit.groupBy("cid", "node_id", "label_path").agg(F.count("*").alias("have"), F.max("k").alias("k"), F.product(F.col("c").cast("double")).alias("times"), F.max(F.when(F.col("place") == F.col("k") - 1, F.col("c"))).alias("last"))
+        hit = hit.where("have = k").groupBy("cid", "label_path").agg(F.sum("times").alias("times"), F.sum("last").alias("last"))
+        for r in hit.collect():
+            out[r["cid"]][r["label_path"]] = (int(r["times"]), int(r["last"]))
+        return out
+
+
+def gen_workload(source: Source | DataFrame, group: str, set_no: int, k: int = 100, seed: int = 42) -> list[Query]:
+    """Up to k different positive queries, the same for equal trees and seeds; fewer if the drawn nodes give no more."""
     source = source if isinstance(source, Source) else Source(source, seed)
-    summary, drawn = source.summary, source.drawn
-    axis = DESCENDANT if set_no == 2 else "/"
-    table = source.table(axis)
     rng = random.Random(seed * 10 + set_no)
-    found: dict[str, Query] = {}
-
-    def trunk(tags: list[str], least: int, most: int) -> list[tuple[str, str]] | None:
-        take = tags[-rng.randint(least, most) :] if len(tags) >= least else None
-        if take is None:
-            return None
-        steps = [("//", take[0])] + [("/", t) for t in take[1:]]
-        return steps
+    candidates: dict[str, tuple] = {}  # canonical text -> (pattern, size or None, trunk text, host tag, branches)
 
     def loosen(steps: list[tuple[str, str]]) -> list[tuple[str, str]]:
         drop = rng.randint(0, min(2, max(0, len(steps) - 2)))
@@ -80,46 +107,59 @@ def gen_workload(source: Source | DataFrame, group: str, set_no: int, k: int = 2
         at = rng.randrange(1, len(steps))
         return [(("//" if i == at or (i and rng.random() < 0.3) else a), t) for i, (a, t) in enumerate(steps)]
 
-    def put(text: str, kind: str, size: int) -> None:
-        if size > 0:
-            p = parse_twig(text, kind)
-            found.setdefault(f"{kind} {canonical(p)}", Query(len(found), set_no, group, p, int(size)))
+    def trunk(tags: list[str], most: int) -> str:
+        take = tags[-rng.randint(1, min(most, len(tags))) :]
+        return "//" + "/".join(take)
 
-    by_path: dict[str, list[tuple]] = {}
-    for r in table:
-        by_path.setdefault(r[0], []).append(r)
-    for i, tags in enumerate(drawn):
-        if len(found) >= k:
-            break
-        if group == "simple" and i % 2 == 0:
-            steps = trunk(tags, 2, 5)
-            if not steps:
-                continue
-            steps = loosen(steps) if set_no == 2 else steps
-            text = "".join(a + t for a, t in steps)
-            hit = re.compile(path_regex(list(parse_twig(text, LINEAR).nodes)))
-            put(text, LINEAR, sum(n for p, n in summary if hit.match(p)))
-            continue
-        # the deepest node above a drawn one, below the root, that has two tags of children
-        hosts = ["/" + "/".join(tags[:j]) for j in range(len(tags), 1, -1)]
-        path = next((h for h in hosts if h in by_path), None)
-        if path is None:
-            continue
-        _, t1, t2, *_ = rng.choice(by_path[path])
-        steps = trunk(path[1:].split("/"), 1, 3)
-        text = "".join(a + t for a, t in steps)
-        hit = re.compile(path_regex(list(parse_twig(text, LINEAR).nodes)))
-        rows = [r for r in table if r[1] == t1 and r[2] == t2 and hit.match(r[0])]
+    def path(tags: list[str]) -> None:
+        if len(tags) < 2:
+            return
+        take = tags[-rng.randint(2, min(5, len(tags))) :]
+        steps = [("//", take[0])] + [("/", t) for t in take[1:]]
+        text = "".join(a + t for a, t in (loosen(steps) if set_no == 2 else steps))
+        p = parse_twig(text, LINEAR)
+        hit = re.compile(path_regex(list(p.nodes)))
+        candidates.setdefault(f"{LINEAR} {canonical(p)}", (p, sum(n for q, n in source.summary if hit.match(q)), None, None, None))
+
+    def twig(tags: list[str]) -> None:
+        # any node above a drawn one may carry the branches; at the root, a witness nearly always lies in another
+        # subtree than the output, which no method can tell from none
+        least = min(2 if group == "simple" else 1, len(tags))
+        host = tags[: rng.randint(least, len(tags))]
+        own = "/" + "/".join(host)
+        near = source.labels(own, "/")
+        far = source.labels(own, DESCENDANT) if set_no == 2 else []
+        n = 2 if group == "simple" else rng.randint(2, 3)
+        if len(near if set_no == 1 else far) < n:
+            return
+        branches = rng.sample(near, n) if set_no == 1 else rng.sample(far, n)
+        if set_no == 2 and near and rng.random() < 0.3:  # one child step beside descendant steps
+            branches[0] = rng.choice(near)
+        text = trunk(host, 3)
         if group == "simple":
-            size = sum(r[6] for r in rows)
-            if set_no == 2:
-                # descendants may lie below several hosts; that needs a distinct count, which a single host level has
-                if any(q[0] != r[0] and q[0].startswith(r[0] + "/") for r in rows for q in rows):
-                    continue
-                put(f"{text}[.//{t1}]//{t2}", EXISTENTIAL, size)
-            else:
-                put(f"{text}[{t1}]/{t2}", EXISTENTIAL, size)
+            last = branches[-1]
+            if last.count("/") > (2 if last.startswith(".//") else 1):  # the output is a single step
+                return
+            p = parse_twig(f"{text}[{branches[0]}]{last[1:]}", EXISTENTIAL)
         else:
-            b = ".//" if set_no == 2 else ""
-            put(f"{text}[{b}{t1}][{b}{t2}]", REGULAR, sum(r[4] for r in rows))
-    return sorted(found.values(), key=lambda q: q.qid)[:k]
+            p = parse_twig(text + "".join(f"[{b}]" for b in branches), REGULAR)
+        candidates.setdefault(f"{p.kind} {canonical(p)}", (p, None, text, host[-1], branches))
+
+    for i, tags in enumerate(source.drawn):
+        if len(candidates) >= 3 * k:
+            break
+        (path if group == "simple" and i % 2 == 0 else twig)(tags)
+    listed = list(candidates.values())
+    counted = iter(source.sizes([(c[3], c[4]) for c in listed if c[1] is None]))
+    out: list[Query] = []
+    for p, size, text, _, _ in listed:
+        if size is None:
+            by = next(counted)
+            hit = re.compile(path_regex(list(parse_twig(text, LINEAR).nodes)))
+            rows = {q: v for q, v in by.items() if hit.match(q)}
+            if p.kind == EXISTENTIAL and p.nodes[p.output].axis == DESCENDANT and any(q != r and q.startswith(r + "/") for r in rows for q in rows):
+                continue  # descendants below several hosts would need a distinct count
+            size = sum(v[1] if p.kind == EXISTENTIAL else v[0] for v in rows.values())
+        if size > 0 and len(out) < k and (p.axes == "descendant") == (set_no == 2):
+            out.append(Query(len(out), set_no, group, p, int(size)))
+    return out

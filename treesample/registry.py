@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from .functions import statistics as S
 from .model import label_regions, nodes_of, path_summary, tree_stats
 from .operators import cluster, estimate, kernel, match, measure
-from .operators.sample import SampleTree, budget_report, fraction_from_budget, group_size_stats, node_sample, plan_for, srswor, subtree_sample
+from .operators.sample import SampleTree, budget_report, fraction_from_budget, group_size_stats, node_sample, plan_for, redraw, srswor, subtree_sample
 from .plans.descent import Group, Plan
 from .plans.pattern import parse_twig
 from .sources import markup, relational
@@ -623,22 +623,25 @@ def _experiment(name: str, on: str) -> None:
     @query(f"experiment_{name}")
     def experiment(spark: SparkSession, d: str) -> DataFrame:
         t = tree(spark, d, on).cache()
-        results = measure.compare(t, on, k=15)
-        return measure.relative_error(results, "dataset", "grp", "set_no", "method", "budget_kb")
+        try:
+            results = measure.compare(t, on, kernel_kb=(15, 20, 25, 50, 100))
+            return measure.relative_error(results, "dataset", "grp", "set_no", "method", "budget_kb")
+        finally:
+            t.unpersist()
 
 
-for _name in ("wide", "market", "pages_light", "pages"):
+for _name in TREES:
     _experiment(_name, _name)
 
 
 @query("error_cube")
 def error_cube(spark: SparkSession, d: str) -> DataFrame:
-    return measure.error_cube(measure.compare(tree(spark, d, "users").cache(), "users", k=10))
+    return measure.error_cube(measure.compare(tree(spark, d, "users").cache(), "users"))
 
 
 @query("error_vs_budget")
 def error_vs_budget(spark: SparkSession, d: str) -> DataFrame:
-    return measure.error_vs_budget(measure.compare(tree(spark, d, "wide").cache(), "wide", k=15, budgets_kb=(10, 25, 50, 100, 200), methods=measure.METHODS[:1]))
+    return measure.error_vs_budget(measure.compare(tree(spark, d, "wide").cache(), "wide", budgets_kb=(10, 25, 50, 100, 200), methods=measure.METHODS[:1]))
 
 
 @query("construction_times")
@@ -655,11 +658,20 @@ def construction_cut(spark: SparkSession, d: str) -> DataFrame:
     return measure.construction_times(spark, {"pages 4%": cut})
 
 
+@query("redraw_cost")
+def redraw_cost(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds of a first draw, and of a new one after a change of the tree."""
+    t = tree(spark, d, "users").cache()
+    n = t.count()
+    first, build = measure.timed(lambda: subtree_sample(t, "0.1", SEED))
+    _, again = measure.timed(lambda: redraw(first, t, SEED + 1))
+    t.unpersist()
+    return spark.createDataFrame([(n, build, again)], "nodes long, build_seconds double, redraw_seconds double")
+
+
 @query("redraw_users", f"{_sampled(USERS, [('user', 'level = 1')], '0.1')} select 'all' as days, count(*) as nodes from t where node_id in (select node_id from d) or parent_id in (select node_id from d) or level = 0")
 def redraw_users(spark: SparkSession, d: str) -> DataFrame:
     """The sample redrawn after all days have arrived."""
-    from .operators.sample import redraw
-
     events = read(spark, d, "events")
     early = events.where(F.col("ts") < events.agg(F.expr("min(ts) + (max(ts) - min(ts)) / 2")).first()[0])
     first = subtree_sample(relational.users_of(early), "0.1", SEED)
