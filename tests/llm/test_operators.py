@@ -402,36 +402,82 @@ def test_repeated_passages(spark):
     text = dict(rows)
     for r in spans:
         if r["doc_id"] < 30:
-            assert text[r["doc_id"]].encode()[r["start"] : r["stop"]].decode("utf-8", "ignore").strip()[5:-5] in " " + passage + " "
+            assert f" {passage} " in " " + text[r["doc_id"]].encode()[r["start"] : r["stop"]].decode() + " " and r["n_words"] <= 64
     cut = {r["doc_id"]: r["text"] for r in chunk_dedup.drop_repeats(make(spark, rows)).collect()}
     assert cut[3] == text[3] and len(cut[7]) < len(text[7]) - 150 and cut[0] == text[0]
     assert chunk_dedup.repeated_spans(make(spark, []).limit(0)).count() == 0
 
 
+def shared_reach(a, b, i, j):
+    """The longest equal bytes around a[i] and b[j], as (start, stop) in a, cut to whole characters."""
+    lo, hi = 0, 0
+    while i - lo > 0 and j - lo > 0 and a[i - lo - 1] == b[j - lo - 1]:
+        lo += 1
+    while i + hi < len(a) and j + hi < len(b) and a[i + hi] == b[j + hi]:
+        hi += 1
+    start, stop = i - lo, i + hi
+    while start < len(a) and a[start] & 0xC0 == 0x80:
+        start += 1
+    while stop < len(a) and a[stop] & 0xC0 == 0x80:
+        stop -= 1
+    return start, stop
+
+
 def test_repeated_spans_equal_brute_force(spark):
+    """Passages of 51 words in two documents each: the spans are the longest equal bytes, character for character."""
     rng = random.Random(31)
-    shared = [prose(rng, rng.randint(20, 90), 5000) for _ in range(6)]
-    rows = [(i, " ".join(rng.choice(shared) if rng.random() < 0.3 else prose(rng, 30, 5000) for _ in range(rng.randint(1, 5)))) for i in range(60)]
-    rows += [rows[4], (70, "same line here " * 60), (71, None), (72, shared[0] * 2000)]
+    rows, planted = [], []
+    for i in range(400):
+        passage = prose(rng, 51, 10**6)
+        front, back = [prose(rng, rng.randint(1, 40), 10**6) for _ in range(2)], [prose(rng, rng.randint(1, 40), 10**6) for _ in range(2)]
+        glue = [rng.choice([" ", "\n", " é"]) for _ in range(2)]
+        rows += [(2 * i + t, front[t] + glue[t] + passage + " " + back[t]) for t in range(2)]
+        planted.append([len((front[t] + glue[t]).encode()) for t in range(2)])
+    raw = {i: t.encode() for i, t in rows}
+    want = set()
+    for i, at in enumerate(planted):
+        for t in range(2):
+            start, stop = shared_reach(raw[2 * i + t], raw[2 * i + 1 - t], at[t], at[1 - t])
+            begun = len([m for m in re.finditer(rb"(?<![^\x20\x09-\x0d])[^\x20\x09-\x0d]", raw[2 * i + t]) if start <= m.start() < stop])
+            want.add((2 * i + t, start, stop, begun, 2 * i, t == 0))
+    got = {tuple(r) for r in chunk_dedup.repeated_spans(make(spark, rows)).collect()}
+    assert got <= want and len(got) >= 0.99 * len(want)  # whole passages without a common chunk are rare
+
+
+def test_repeated_spans_leave_shorter_ones(spark):
+    """Passages of 40 words are no spans; nor are phrases that different documents hold one by one."""
+    rng = random.Random(33)
+    phrases = [prose(rng, 12, 10**6) for _ in range(40)]
+    rows = [(i, " ".join([p, prose(rng, 5, 10**6)])) for i, p in enumerate(phrases)]
+    rows += [(100 + i, " ".join(rng.sample(phrases, 8))) for i in range(10)]
+    short = prose(rng, 40, 10**6)
+    rows += [(200 + i, " ".join([prose(rng, 30, 10**6), short, prose(rng, 30, 10**6)])) for i in range(5)]
+    assert chunk_dedup.repeated_spans(make(spark, rows)).count() == 0
+
+
+def test_repeated_spans_of_many_holders(spark):
+    """Holders of parts, neighbouring passages with other holders, copies, repeated rows and long texts; what is cut
+    out of one document stands in another that keeps it."""
+    rng = random.Random(35)
+    p, q = prose(rng, 80, 10**6), prose(rng, 90, 10**6)
+    pw = p.split()
+    rows = [(1, prose(rng, 20, 10**6) + " " + " ".join(pw[30:44])), (2, p), (3, f"{p} {q}"), (4, f"{q} {p}"), (5, q), (6, prose(rng, 9, 10**6) + " " + p), (6, prose(rng, 9, 10**6) + " " + p), (7, None), (8, ""), (9, prose(rng, 60000, 10**6) + " " + q)]
+    rows += [(20 + i, rows[3][1]) for i in range(30)]
     docs = make(spark, rows)
-    for inside in (False, True):
-        holders, chunks = collections.defaultdict(set), collections.defaultdict(dict)
-        for r in chunk_dedup.chunks(docs).collect():
-            holders[r["digest"]].add((r["doc_id"], r["k"]) if inside else r["doc_id"])
-            chunks[r["doc_id"]][r["k"]] = r
-        want = set()
-        for doc, by_k in chunks.items():
-            run = []
-            for k in range(max(by_k) + 2):
-                r = by_k.get(k)
-                if r is not None and len(holders[r["digest"]]) > 1:
-                    run.append(r)
-                    continue
-                if run and sum(x["n_words"] for x in run) >= chunk_dedup.LEAST_WORDS:
-                    want.add((doc, run[0]["start"], run[-1]["stop"], sum(x["n_words"] for x in run), len(run)))
-                run = []
-        got = {tuple(r)[:5] for r in chunk_dedup.repeated_spans(docs, inside=inside).select("doc_id", "start", "stop", "n_words", "n_chunks").collect()}
-        assert got == want and len(want) > 20
+    spans = chunk_dedup.repeated_spans(docs).collect()
+    assert {r["doc_id"] for r in spans} == {2, 3, 4, 5, 6, 9, *range(20, 50)}
+    assert {(r["doc_id"], r["first_doc"]) for r in spans if r["is_first"]} >= {(2, 2), (3, 3)}
+    cut = collections.Counter()
+    for r in chunk_dedup.drop_repeats(docs).collect():
+        cut[p in (r["text"] or ""), "p"] += 1
+        cut[q in (r["text"] or ""), "q"] += 1
+        assert "\ufffd" not in (r["text"] or "")
+    assert cut[True, "p"] == 1 and cut[True, "q"] == 1
+    periodic = [(1, "same line here " * 60), (2, prose(rng, 30, 10**6))]
+    assert [r["doc_id"] for r in chunk_dedup.repeated_spans(make(spark, periodic), inside=True).collect()] == [1]
+    assert chunk_dedup.repeated_spans(make(spark, periodic)).count() == 0
+    both = [*periodic, (3, "a longer line stands here again and again\n" * 50), (4, "Start. " + "a longer line stands here again and again\n" * 70)]
+    assert {r["doc_id"]: r["n_words"] for r in chunk_dedup.repeated_spans(make(spark, both)).collect()} == {3: 400, 4: 560}
 
 
 def test_chunks_resist_insertions():

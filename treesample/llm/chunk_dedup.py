@@ -4,15 +4,16 @@ A gear hash rolls over the bytes of a text (each step doubles the hash and adds
 chunk ends where its low bits vanish, so ends depend on the last few bytes only and insertions shift chunks
 without changing them. Ends that follow another one too closely are dropped, and stretches without ends are cut at
 the smallest hashes of their surroundings. Chunks are compared by digest; a chunk that occurs in several documents is
-repeated, and runs of adjacent repeated chunks of at least ``least_words`` words are reported as repeated spans. A shared
-passage loses less than one chunk and the hash's window at each end, so ``least_words`` lies below the length
-of passages that must be found.
+repeated. A run of adjacent repeated chunks is a candidate only: each of its stretches is laid beside another document that
+holds it and reaches out byte by byte to the end of what both share, since a shared passage loses up to a chunk and the
+hash's window at each end. Spans of at least ``least_words`` words, counted where words begin, are reported.
 
 Digest counts are combined before they are shuffled, and repeated digests are joined back under Spark's skew
 handling, so a chunk that a third of all documents share is no hot spot.
 
 Defined cases: null or empty text has no chunks; repeats inside one document alone are reported on demand (``inside``),
-but never cut out; rows that share an id are one document; the smallest id is the first holder, so there are no ties; a null id is left out, as its spans could not be told apart.
+but never cut out; rows that share an id are one document; the smallest id is the first holder, so there are no ties; a null
+id is left out, as its spans could not be told apart.
 """
 
 from __future__ import annotations
@@ -27,8 +28,11 @@ from . import text as tx
 
 #: Bytes that decide on an end (2^DOUBLINGS), bits that must vanish, least and greatest length.
 DOUBLINGS, BITS, LEAST, GREATEST = 3, 4, 12, 128
-#: Words of a run that is reported; shared passages of 50 words leave at least about as many in whole chunks.
-LEAST_WORDS = 28
+#: Words of a span that is reported, and words in shared chunks that make a run of them a candidate.
+LEAST_WORDS, SEED_WORDS = 50, 8
+#: Bytes by which a span may reach out beyond its chunks at each end (chunks that differ are seldom longer), and bytes of
+#: a chunk that go with them, as a character may cross its edge.
+REACH, EDGE = 192, 4
 
 
 def gear(data: np.ndarray) -> np.ndarray:
@@ -103,22 +107,151 @@ def chunks(docs: DataFrame) -> DataFrame:
     return common.map_arrow(rows, run, "doc_id long, k int, start int, stop int, n_words int, digest long")
 
 
+def contexts(docs: DataFrame, asked: DataFrame) -> DataFrame:
+    """(doc_id, k, start, stop, digest, words_before, before, n_before, after, n_after) of the chunks in ``asked``
+    (doc_id, marks: 4 k + 1 for what stands before the chunk, + 2 for what follows it). Contexts hold ``REACH`` bytes and
+    a few of the chunk itself; n_before and n_after: how many bytes of each stand before the chunk's edge."""
+
+    def run(batches):
+        for batch in batches:
+            marks = batch.column(2)
+            for lo, hi, data, off in tx.blocks(batch.column(1)):
+                if not len(data):
+                    continue
+                ends = chunk_ends(data, off)
+                starts = np.concatenate([[0], ends[:-1]])
+                first = np.searchsorted(starts, off)  # of each text
+                begins = tx.Words(data, off, "solid", hashed=False).starts
+                part = marks.slice(lo, hi - lo)
+                row = np.repeat(np.arange(hi - lo), np.asarray(part.value_lengths()))
+                mark = np.asarray(part.flatten())
+                at = first[row] + (mark >> 2)
+                held = at < first[row + 1]  # rows that share an id may differ in length
+                row, mark, at = row[held], mark[held], at[held]
+                if not len(row):
+                    continue
+                digest = tx.hash_spans(data, starts[at], ends[at], lower=False).view(np.int64)
+                base, top = off[row], off[row + 1]
+                start, stop = starts[at], ends[at]
+                b0, b1 = np.maximum(base, start - REACH - 1), np.minimum(top, start + EDGE)
+                a0, a1 = np.maximum(base, stop - EDGE), np.minimum(top, stop + REACH + 1)
+                raw = data.tobytes()
+                cuts = lambda u, v, bit: pa.array([raw[i:j] if m & bit else None for i, j, m in zip(u.tolist(), v.tolist(), mark.tolist())], pa.binary())
+                long = lambda v: pa.array(v.astype(np.int64))
+                words = np.searchsorted(begins, np.where(mark & 1, start, stop)) - np.searchsorted(begins, base)
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0).slice(lo, hi - lo).take(pa.array(row)), long(mark), long(start - base), long(stop - base), pa.array(digest), long(words), cuts(b0, b1, 1), long(start - b0), cuts(a0, a1, 2), long(stop - a0)],
+                    names=["doc_id", "mark", "start", "stop", "digest", "words", "before", "n_before", "after", "n_after"],
+                )
+
+    rows = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(asked, "doc_id")
+    return common.map_arrow(rows.select("doc_id", "text", "marks"), run, "doc_id long, mark long, start long, stop long, digest long, words long, before binary, n_before long, after binary, n_after long")
+
+
+def _begun(region: bytes, earlier: bytes) -> int:
+    """Words that begin in a region of bytes; ``earlier`` is the byte that stands before it, if any."""
+    n = len(region.split())
+    return n - 1 if n and region[:1].strip() and earlier.strip() else n
+
+
+def stretch_left(own: bytes, n_own: int, other: bytes, n_other: int) -> tuple[int, int]:
+    """(bytes, words) by which equal bytes reach out before a chunk; negative where the chunk begins inside a character."""
+    n = min(n_own, n_other, REACH)
+    differ = int.from_bytes(own[n_own - n : n_own], "little") ^ int.from_bytes(other[n_other - n : n_other], "little")
+    at = n_own - n + (differ.bit_length() + 7) // 8
+    while at < len(own) and own[at] & 0xC0 == 0x80:
+        at += 1
+    return n_own - at, _begun(own[at:n_own], own[max(at - 1, 0) : at])
+
+
+def stretch_right(own: bytes, n_own: int, other: bytes, n_other: int) -> tuple[int, int]:
+    """(bytes, words) by which equal bytes reach out after a chunk; negative where the chunk ends inside a character."""
+    n = min(len(own) - n_own, len(other) - n_other, REACH)
+    differ = int.from_bytes(own[n_own : n_own + n], "big") ^ int.from_bytes(other[n_other : n_other + n], "big")
+    at = n_own + n - (differ.bit_length() + 7) // 8
+    while at and at < len(own) and own[at] & 0xC0 == 0x80:
+        at -= 1
+    return at - n_own, _begun(own[n_own:at], own[max(n_own - 1, 0) : n_own])
+
+
+def _stretched(batches):
+    for batch in batches:
+        col = {n: batch.column(i).to_pylist() for i, n in enumerate(batch.schema.names)}
+        out = [], []
+        for left, a, na, b, nb in zip(col["is_left"], col["own"], col["n_own"], col["other"], col["n_other"]):
+            by, words = (stretch_left if left else stretch_right)(a, na, b, nb)
+            out[0].append(-by if left else by)
+            out[1].append(-words if left else words)
+        keep = ["doc_id", "run", "partner", "shift", "is_left"]
+        edge = [x + y for x, y in zip(col["edge"], out[0])]
+        words = [x + y for x, y in zip(col["words"], out[1])]
+        yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in keep), pa.array(edge, pa.int64()), pa.array(words, pa.int64())], names=[*keep, "edge", "words"])
+
+
+def candidates(docs: DataFrame, inside: bool) -> DataFrame:
+    """(doc_id, run, partner, delta, k0, k1): stretches of chunks that stand in the same order in another document,
+    chunk k here being chunk k + delta there. One partner serves for each chunk: the smallest holder, or the largest
+    for the smallest holder itself."""
+    every = chunks(docs).select("digest", "doc_id", ((F.col("k").cast("long") * 4096) + F.least("n_words", F.lit(4095))).alias("place"))
+    at = F.struct("doc_id", "place")
+    shared = every.groupBy("digest").agg(F.min(at).alias("low"), F.max(at).alias("high"))
+    shared = shared.where(F.col("low") < F.col("high") if inside else F.col("low.doc_id") < F.col("high.doc_id"))
+    is_low = (F.col("low") == at) if inside else (F.col("low.doc_id") == F.col("doc_id"))
+    hit = every.join(shared, "digest").withColumn("mate", F.when(is_low, F.col("high")).otherwise(F.col("low")))
+    k = F.shiftright("place", 12)
+    hit = hit.select("doc_id", k.alias("k"), (F.col("place") % 4096).alias("n"), F.col("mate.doc_id").alias("partner"), (F.shiftright("mate.place", 12) - k).alias("delta"))
+    run = hit.withColumn("run", F.col("k") - F.dense_rank().over(Window.partitionBy("doc_id").orderBy("k")))
+    run = run.withColumn("in_run", F.sum("n").over(Window.partitionBy("doc_id", "run"))).where(F.col("in_run") >= SEED_WORDS)
+    island = F.col("k") - F.dense_rank().over(Window.partitionBy("doc_id", "run", "partner", "delta").orderBy("k"))
+    return run.withColumn("island", island).groupBy("doc_id", "run", "partner", "delta", "island").agg(F.min("k").alias("k0"), F.max("k").alias("k1")).drop("island")
+
+
 def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS, inside: bool = False) -> DataFrame:
-    """(doc_id, start, stop, n_words, n_chunks, first_doc, is_first): runs of chunks that other documents share,
-    in bytes; first_doc: the smallest id that holds a chunk of the run; is_first: this document is it for all.
-    ``inside``: chunks that one document alone repeats count too."""
-    every = chunks(docs)
-    again = F.col("low") < F.col("high")
-    if inside:
-        again = again | (F.col("first") < F.col("last"))
-    shared = every.groupBy("digest").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), *([F.min("k").alias("first"), F.max("k").alias("last")] if inside else [])).where(again).select("digest", "low")
-    hit = every.join(shared, "digest").select("doc_id", "k", "start", "stop", "n_words", "low").distinct()
-    by_doc = Window.partitionBy("doc_id").orderBy("k")
-    run = hit.withColumn("run", F.col("k") - F.dense_rank().over(by_doc))
-    spans = run.groupBy("doc_id", "run").agg(
-        F.min("start").cast("long").alias("start"), F.max("stop").cast("long").alias("stop"), F.sum("n_words").alias("n_words"), F.count("*").alias("n_chunks"), F.min("low").alias("first_doc"), (F.min(F.col("low") == F.col("doc_id"))).alias("is_first")
-    )
-    return spans.where(F.col("n_words") >= least_words).drop("run")
+    """(doc_id, start, stop, n_words, first_doc, is_first): spans in bytes that other documents share and that have
+    at least ``least_words`` words; first_doc: the smallest id among the documents compared, itself included; is_first:
+    this document is it. Spans of the same ``is_first`` that overlap are one. ``inside``: what one document alone
+    repeats counts too."""
+    found = common.stored(candidates(docs, inside), "chunk-candidates")
+    mark = lambda doc, k, bit: F.struct(F.col(doc).alias("doc_id"), (k * 4 + bit).alias("mark"))
+    k0, k1, delta = F.col("k0"), F.col("k1"), F.col("delta")
+    edges = found.select(
+        "doc_id", "run", "partner",
+        F.explode(F.array(F.struct((k0 * 4 + 1).alias("mark"), ((k0 + delta) * 4 + 1).alias("there")), F.struct((k1 * 4 + 2).alias("mark"), ((k1 + delta) * 4 + 2).alias("there")))).alias("e"),
+    ).select("doc_id", "run", "partner", "e.mark", "e.there")
+    wanted = found.select(F.explode(F.array(mark("doc_id", k0, 1), mark("doc_id", k1, 2), mark("partner", k0 + delta, 1), mark("partner", k1 + delta, 2))).alias("e")).select("e.*").distinct()
+    asked = wanted.groupBy("doc_id").agg(F.sort_array(F.collect_list("mark")).alias("marks"))
+    # rows that share an id give one context for each mark, whichever row it is from
+    rest = ["start", "stop", "digest", "words", "before", "n_before", "after", "n_after"]
+    seen = contexts(docs, asked).groupBy("doc_id", "mark").agg(F.max(F.struct(*rest)).alias("c")).select("doc_id", "mark", "c.*")
+    seen = common.stored(seen, "chunk-contexts")
+    is_left = F.col("mark") % 2 == 1
+    side = lambda x: F.when(is_left, F.col("before" if x == "text" else "n_before" if x == "n" else "start")).otherwise(F.col("after" if x == "text" else "n_after" if x == "n" else "stop"))
+    seen = seen.select("doc_id", "mark", "digest", "words", side("text").alias("own"), side("n").alias("n_own"), side("edge").alias("edge"))
+    there = seen.select(F.col("doc_id").alias("partner"), F.col("mark").alias("there"), F.col("digest").alias("digest_there"), F.col("own").alias("other"), F.col("n_own").alias("n_other"), F.col("edge").alias("edge_there"))
+    both = edges.join(seen, ["doc_id", "mark"]).join(there, ["partner", "there"]).where("digest = digest_there")
+    both = both.select("doc_id", "run", "partner", (F.col("edge") - F.col("edge_there")).alias("shift"), is_left.alias("is_left"), "edge", "words", "own", "n_own", "other", "n_other")
+    ends = common.map_arrow(both, _stretched, "doc_id long, run long, partner long, shift long, is_left boolean, edge long, words long")
+    left, right = F.col("is_left"), ~F.col("is_left")
+    # stretches with one partner at one distance are one span, though chunks between them have another partner
+    spans = ends.repartition("doc_id").groupBy("doc_id", "run", "partner", "shift").agg(
+        F.min(F.when(left, F.col("edge"))).alias("start"), F.max(F.when(right, F.col("edge"))).alias("stop"),
+        F.min(F.when(left, F.col("words"))).alias("w0"), F.max(F.when(right, F.col("words"))).alias("w1"),
+    ).where("start < stop")
+    # periodic text meets its partner at many distances, so spans of one partner that overlap are judged together
+    spans = _united(spans, "doc_id", "partner").where(F.col("w1") - F.col("w0") >= least_words)
+    spans = spans.withColumn("is_first", F.col("partner") >= F.col("doc_id")).withColumn("low", F.least("partner", "doc_id"))
+    merged = _united(spans, "doc_id", "is_first", F.min("low").alias("first_doc"))
+    return merged.select("doc_id", "start", "stop", (F.col("w1") - F.col("w0")).alias("n_words"), "first_doc", "is_first")
+
+
+def _united(spans: DataFrame, *keys) -> DataFrame:
+    """Spans of the same ``keys`` (names, then further aggregates) that overlap, as one."""
+    names, more = [k for k in keys if isinstance(k, str)], [k for k in keys if not isinstance(k, str)]
+    order = Window.partitionBy(*names).orderBy("start", "stop")
+    reached = F.max("stop").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    spans = spans.withColumn("fresh", F.coalesce(F.col("start") >= reached, F.lit(True)).cast("int"))
+    spans = spans.withColumn("group", F.sum("fresh").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    return spans.groupBy(*names, "group").agg(F.min("start").alias("start"), F.max("stop").alias("stop"), F.min("w0").alias("w0"), F.max("w1").alias("w1"), *more).drop("group")
 
 
 def drop_repeats(docs: DataFrame, least_words: int = LEAST_WORDS) -> DataFrame:
