@@ -32,7 +32,9 @@ DOUBLINGS, BITS, LEAST, GREATEST = 3, 4, 12, 128
 LEAST_WORDS, SEED_WORDS = 50, 8
 #: Bytes by which a span may reach out beyond its chunks at each end (chunks that differ are seldom longer), and bytes of
 #: a chunk that go with them, as a character may cross its edge.
-REACH, EDGE = 192, 4
+REACH, EDGE = 128, 4
+#: Contexts that are made at a time.
+STEP = 1 << 14
 
 
 def gear(data: np.ndarray) -> np.ndarray:
@@ -128,21 +130,20 @@ def contexts(docs: DataFrame, asked: DataFrame) -> DataFrame:
                 at = first[row] + (mark >> 2)
                 held = at < first[row + 1]  # rows that share an id may differ in length
                 row, mark, at = row[held], mark[held], at[held]
-                if not len(row):
-                    continue
-                digest = tx.hash_spans(data, starts[at], ends[at], lower=False).view(np.int64)
-                base, top = off[row], off[row + 1]
-                start, stop = starts[at], ends[at]
-                b0, b1 = np.maximum(base, start - REACH - 1), np.minimum(top, start + EDGE)
-                a0, a1 = np.maximum(base, stop - EDGE), np.minimum(top, stop + REACH + 1)
-                raw = data.tobytes()
-                cuts = lambda u, v, bit: pa.array([raw[i:j] if m & bit else None for i, j, m in zip(u.tolist(), v.tolist(), mark.tolist())], pa.binary())
-                long = lambda v: pa.array(v.astype(np.int64))
-                words = np.searchsorted(begins, np.where(mark & 1, start, stop)) - np.searchsorted(begins, base)
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, hi - lo).take(pa.array(row)), long(mark), long(start - base), long(stop - base), pa.array(digest), long(words), cuts(b0, b1, 1), long(start - b0), cuts(a0, a1, 2), long(stop - a0)],
-                    names=["doc_id", "mark", "start", "stop", "digest", "words", "before", "n_before", "after", "n_after"],
-                )
+                digest = tx.hash_spans(data, starts, ends, lower=False)
+                ids, raw = batch.column(0).slice(lo, hi - lo), data.tobytes()
+                for i in range(0, len(row), STEP):  # a long text may have very many
+                    r, m, c = row[i : i + STEP], mark[i : i + STEP], at[i : i + STEP]
+                    base, top, start, stop = off[r], off[r + 1], starts[c], ends[c]
+                    b0, b1 = np.maximum(base, start - REACH - 1), np.minimum(top, start + EDGE)
+                    a0, a1 = np.maximum(base, stop - EDGE), np.minimum(top, stop + REACH + 1)
+                    words = np.searchsorted(begins, np.where(m & 1, start, stop)) - np.searchsorted(begins, base)
+                    cuts = [pa.array([raw[u:v] if x & bit else None for u, v, x in zip(p.tolist(), q.tolist(), m.tolist())], pa.binary()) for p, q, bit in ((b0, b1, 1), (a0, a1, 2))]
+                    long = lambda v: pa.array(v.astype(np.int64))
+                    yield pa.RecordBatch.from_arrays(
+                        [ids.take(pa.array(r)), long(m), long(start - base), long(stop - base), long(digest[c].view(np.int64)), long(words), cuts[0], long(start - b0), cuts[1], long(stop - a0)],
+                        names=["doc_id", "mark", "start", "stop", "digest", "words", "before", "n_before", "after", "n_after"],
+                    )
 
     rows = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(asked, "doc_id")
     return common.map_arrow(rows.select("doc_id", "text", "marks"), run, "doc_id long, mark long, start long, stop long, digest long, words long, before binary, n_before long, after binary, n_after long")
@@ -218,8 +219,8 @@ def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS, inside: bool
         "doc_id", "run", "partner",
         F.explode(F.array(F.struct((k0 * 4 + 1).alias("mark"), ((k0 + delta) * 4 + 1).alias("there")), F.struct((k1 * 4 + 2).alias("mark"), ((k1 + delta) * 4 + 2).alias("there")))).alias("e"),
     ).select("doc_id", "run", "partner", "e.mark", "e.there")
-    wanted = found.select(F.explode(F.array(mark("doc_id", k0, 1), mark("doc_id", k1, 2), mark("partner", k0 + delta, 1), mark("partner", k1 + delta, 2))).alias("e")).select("e.*").distinct()
-    asked = wanted.groupBy("doc_id").agg(F.sort_array(F.collect_list("mark")).alias("marks"))
+    wanted = found.select(F.explode(F.array(mark("doc_id", k0, 1), mark("doc_id", k1, 2), mark("partner", k0 + delta, 1), mark("partner", k1 + delta, 2))).alias("e")).select("e.*")
+    asked = wanted.groupBy("doc_id").agg(F.sort_array(F.collect_set("mark")).alias("marks"))
     # rows that share an id give one context for each mark, whichever row it is from
     rest = ["start", "stop", "digest", "words", "before", "n_before", "after", "n_after"]
     seen = contexts(docs, asked).groupBy("doc_id", "mark").agg(F.max(F.struct(*rest)).alias("c")).select("doc_id", "mark", "c.*")
