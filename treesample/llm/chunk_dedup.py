@@ -12,7 +12,7 @@ Digest counts are combined before they are shuffled, and repeated digests are jo
 handling, so a chunk that a third of all documents share is no hot spot.
 
 Defined cases: null or empty text has no chunks; repeats inside one document alone are reported on demand (``inside``),
-but never cut out; rows that share an id are one document; the smallest id is the first holder, so there are no ties; a null
+but never cut out; rows that share an id are one document, whose spans are placed in the last of its texts by code points; the smallest id is the first holder, so there are no ties; a null
 id is left out, as its spans could not be told apart.
 """
 
@@ -146,7 +146,8 @@ def contexts(docs: DataFrame, asked: DataFrame) -> DataFrame:
                     )
 
     rows = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(asked, "doc_id")
-    return common.map_arrow(rows.select("doc_id", "text", "marks"), run, "doc_id long, mark long, start long, stop long, digest long, words long, before binary, n_before long, after binary, n_after long")
+    rows = rows.groupBy("doc_id").agg(F.max("text").alias("text"), F.max("marks").alias("marks"))  # one row for each id, dealt as for the join
+    return common.map_arrow(rows, run, "doc_id long, mark long, start long, stop long, digest long, words long, before binary, n_before long, after binary, n_after long")
 
 
 def _begun(region: bytes, earlier: bytes) -> int:
@@ -221,10 +222,7 @@ def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS, inside: bool
     ).select("doc_id", "run", "partner", "e.mark", "e.there")
     wanted = found.select(F.explode(F.array(mark("doc_id", k0, 1), mark("doc_id", k1, 2), mark("partner", k0 + delta, 1), mark("partner", k1 + delta, 2))).alias("e")).select("e.*")
     asked = wanted.groupBy("doc_id").agg(F.sort_array(F.collect_set("mark")).alias("marks"))
-    # rows that share an id give one context for each mark, whichever row it is from
-    rest = ["start", "stop", "digest", "words", "before", "n_before", "after", "n_after"]
-    seen = contexts(docs, asked).groupBy("doc_id", "mark").agg(F.max(F.struct(*rest)).alias("c")).select("doc_id", "mark", "c.*")
-    seen = common.stored(seen, "chunk-contexts")
+    seen = common.stored(contexts(docs, asked), "chunk-contexts")
     is_left = F.col("mark") % 2 == 1
     side = lambda x: F.when(is_left, F.col("before" if x == "text" else "n_before" if x == "n" else "start")).otherwise(F.col("after" if x == "text" else "n_after" if x == "n" else "stop"))
     seen = seen.select("doc_id", "mark", "digest", "words", side("text").alias("own"), side("n").alias("n_own"), side("edge").alias("edge"))
