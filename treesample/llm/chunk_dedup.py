@@ -12,8 +12,9 @@ Digest counts are combined before they are shuffled, and repeated digests are jo
 handling, so a chunk that a third of all documents share is no hot spot.
 
 Defined cases: null or empty text has no chunks; repeats inside one document alone are reported on demand (``inside``),
-but never cut out; rows that share an id are one document, whose spans are placed in the last of its texts by code points; the smallest id is the first holder, so there are no ties; a null
-id is left out, as its spans could not be told apart.
+but never cut out; rows that share an id are one document, whose spans are placed in the last of its texts by code
+points; the smallest id is the first holder, so there are no ties; a null id is left out, as its spans could not be told
+apart.
 """
 
 from __future__ import annotations
@@ -214,6 +215,7 @@ def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS, inside: bool
     this document is it. Spans of the same ``is_first`` that overlap are one. ``inside``: what one document alone
     repeats counts too."""
     found = common.stored(candidates(docs, inside), "chunk-candidates")
+    common.release(docs.sparkSession)
     mark = lambda doc, k, bit: F.struct(F.col(doc).alias("doc_id"), (k * 4 + bit).alias("mark"))
     k0, k1, delta = F.col("k0"), F.col("k1"), F.col("delta")
     edges = found.select(
