@@ -214,8 +214,7 @@ def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS, inside: bool
     at least ``least_words`` words; first_doc: the smallest id among the documents compared, itself included; is_first:
     this document is it. Spans of the same ``is_first`` that overlap are one. ``inside``: what one document alone
     repeats counts too."""
-    found = common.stored(candidates(docs, inside), "chunk-candidates")
-    common.release(docs.sparkSession)
+    found = common.stored_clean(candidates(docs, inside), "chunk-candidates")
     mark = lambda doc, k, bit: F.struct(F.col(doc).alias("doc_id"), (k * 4 + bit).alias("mark"))
     k0, k1, delta = F.col("k0"), F.col("k1"), F.col("delta")
     edges = found.select(
@@ -224,7 +223,7 @@ def repeated_spans(docs: DataFrame, least_words: int = LEAST_WORDS, inside: bool
     ).select("doc_id", "run", "partner", "e.mark", "e.there")
     wanted = found.select(F.explode(F.array(mark("doc_id", k0, 1), mark("doc_id", k1, 2), mark("partner", k0 + delta, 1), mark("partner", k1 + delta, 2))).alias("e")).select("e.*")
     asked = wanted.groupBy("doc_id").agg(F.sort_array(F.collect_set("mark")).alias("marks"))
-    seen = common.stored(contexts(docs, asked), "chunk-contexts")
+    seen = common.stored_clean(contexts(docs, asked), "chunk-contexts")
     is_left = F.col("mark") % 2 == 1
     side = lambda x: F.when(is_left, F.col("before" if x == "text" else "n_before" if x == "n" else "start")).otherwise(F.col("after" if x == "text" else "n_after" if x == "n" else "stop"))
     seen = seen.select("doc_id", "mark", "digest", "words", side("text").alias("own"), side("n").alias("n_own"), side("edge").alias("edge"))

@@ -69,13 +69,16 @@ def stored(df: DataFrame, what: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def release(spark: SparkSession) -> None:
-    """Lets Spark remove the shuffle files of finished jobs that nothing refers to; else they stay on the disks until
-    the driver happens to collect its garbage."""
-    import gc
-
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+def stored_clean(df: DataFrame, what: str) -> DataFrame:
+    """As ``stored``; Spark removes the shuffle files of the job as soon as the rows are written, where they else stay
+    on the disks until the driver happens to collect its garbage. Lost ones are made anew by a retry."""
+    conf, key = df.sparkSession.conf, "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = conf.get(key, "false")
+    conf.set(key, "true")
+    try:
+        return stored(df, what)
+    finally:
+        conf.set(key, before)
 
 
 def partitions(spark: SparkSession) -> int:
